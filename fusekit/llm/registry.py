@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from fusekit.llm import quality
+from fusekit.llm import media, quality
 
 
 def queries() -> dict:
     return {
+        "op2_flac": media.op2_flac,
         "op10_quality": quality.op10_quality,
     }
 
