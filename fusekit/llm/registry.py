@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from fusekit.llm import media, quality
+from fusekit.llm import bpe, media, quality
 
 
 def queries() -> dict:
     return {
         "op2_flac": media.op2_flac,
+        "op5_bpe": bpe.op5_bpe,
         "op10_quality": quality.op10_quality,
     }
 
