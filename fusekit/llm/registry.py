@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, media, quality
+from fusekit.llm import bpe, media, quality, tokenfile
 
 
 def queries() -> dict:
     return {
         "op2_flac": media.op2_flac,
         "op5_bpe": bpe.op5_bpe,
+        "op8_token_files": tokenfile.op8_token_files,
         "op10_quality": quality.op10_quality,
     }
 
