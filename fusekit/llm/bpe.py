@@ -30,7 +30,7 @@ LONG = 160
 REMEMBERED = 400_000
 _NONE = 1 << 60
 #: Fixed values of the byte-level pre-tokeniser: white space, and how texts are cut into words.
-SPACE = r"\t-\r\x20\x85\xa0  -     　"
+SPACE = r"\t-\r\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 #: Blocks whose letters and digits are old enough to be the same in every Unicode version in use. Texts with
 #: other characters are cut by the library's own pre-tokeniser, whose tables differ from those of `regex`.
 SETTLED = regex.compile(r"[^\x00-\u0557\u1e00-\u2070\u20a0-\u20bf\u3000-\u303f\u3041-\u3096\u4e00-\u9fa5\uac00-\ud7a3]")

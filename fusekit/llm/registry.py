@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, media, quality, tokenfile
+from fusekit.llm import bpe, html, media, quality, tokenfile
 
 
 def queries() -> dict:
     return {
         "op2_flac": media.op2_flac,
+        "op3_html": html.op3_html,
         "op5_bpe": bpe.op5_bpe,
         "op8_token_files": tokenfile.op8_token_files,
         "op10_quality": quality.op10_quality,
