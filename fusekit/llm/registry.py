@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, html, media, quality, tokenfile
+from fusekit.llm import bpe, html, langid, media, quality, tokenfile
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op2_flac": media.op2_flac,
         "op3_html": html.op3_html,
         "op5_bpe": bpe.op5_bpe,
+        "op6_langid": langid.op6_langid,
         "op8_token_files": tokenfile.op8_token_files,
         "op10_quality": quality.op10_quality,
     }
