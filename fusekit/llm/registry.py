@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, html, langid, media, quality, tokenfile
+from fusekit.llm import bpe, html, langid, media, packing, quality, tokenfile
 
 
 def queries() -> dict:
     return {
+        "op1_packing": packing.op1_packing,
         "op2_flac": media.op2_flac,
         "op3_html": html.op3_html,
         "op5_bpe": bpe.op5_bpe,
