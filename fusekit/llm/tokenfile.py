@@ -16,6 +16,7 @@ those in the manifest (which Spark commits) count, so a lost executor's leavings
 
 from __future__ import annotations
 
+import re
 import struct
 import uuid
 import zlib
@@ -31,13 +32,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from fusekit.llm.blocks import chunks, text_block
+from fusekit.llm.blocks import TextBlock, chunks, text_block, word_hashes, words_of
 from fusekit.session import scratch_path, shuffle_partitions, table, written
 
 MAGIC = b"PFOR\x01\0\0\0"
 BLOCK = 128
 PERCENTILE = 90
-IDS_PER_FILE = 4 << 20
+IDS_PER_FILE = 2 << 20
+SLAB = 1 << 18
 _INDEX = np.dtype([("start", "<u8"), ("low", "<u4"), ("width", "u1"), ("exceptions", "u1")])
 
 
@@ -109,7 +111,12 @@ def unpack_blocks(index: np.ndarray, data: np.ndarray, origin: int = 0) -> np.nd
 
 
 def file_bytes(doc_ids: np.ndarray, counts: np.ndarray, ids: np.ndarray) -> bytes:
-    index, data = pack_blocks(ids)
+    slabs = [pack_blocks(ids[a : a + SLAB]) for a in range(0, len(ids), SLAB)] or [pack_blocks(ids)]
+    base = 0
+    for part, raw in slabs:
+        part["start"] += np.uint64(base)
+        base += len(raw)
+    index, data = np.concatenate([part for part, _ in slabs]), b"".join([raw for _, raw in slabs])
     body = MAGIC + struct.pack("<QQQ", len(doc_ids), len(ids), len(index)) + doc_ids.astype("<i8").tobytes() + counts.astype("<u4").tobytes() + index.tobytes() + data
     return body + struct.pack("<I", zlib.crc32(body))
 
@@ -155,38 +162,99 @@ def _library(path: str):
 class WordEncoder:
     """Encodes texts with the tokenizers library, each run of bytes between ASCII white space once.
 
-    For vocabularies that drop white space, as word-BPE files do: no rule of theirs looks across it. New
-    runs go to the library together, with a special token between them to part their ids again.
+    For vocabularies that drop white space and fold case, as word-BPE files do: no rule of theirs looks
+    across white space. Runs are told apart by 64-bit hashes of their folded bytes; those not met before
+    go to the library together and are remembered by the worker, over tasks too.
     """
 
-    def __init__(self, path: str, remembered: int = 400_000):
-        self.library, self.known, self.remembered = _library(path), {}, remembered
+    #: Runs that the vocabulary's pattern cuts into one piece, or two with the mark at the end.
+    SIMPLE = re.compile("[a-z\u00e0-\u00f6\u00f8-\u00ff]+([.,;:!?]?)")
+
+    def __init__(self, path: str, remembered: int = 600_000):
+        self.library, self.remembered = _library(path), remembered
         special = [(t.content, i) for i, t in self.library.get_added_tokens_decoder().items() if t.special]
         self.between, self.between_id = special[-1]
-        self.marks = tuple(s.encode() for s, _ in special)
-
-    def learn(self, runs: set[bytes]) -> None:
-        new = [r for r in runs if r not in self.known]
-        if len(self.known) + len(new) > self.remembered:
-            self.known.clear()
-            new = list(runs)
-        odd = [r for r in new if any(m in r for m in self.marks)]
-        plain = [r for r in new if not any(m in r for m in self.marks)] if odd else new
-        for a in range(0, len(plain), 2000):
-            some = plain[a : a + 2000]
-            ids = np.array(self.library.encode_batch_fast([self.between.join(r.decode() for r in some)], add_special_tokens=False)[0].ids, dtype="<u4")
-            cut = np.flatnonzero(ids == self.between_id).tolist()
-            raw = ids.tobytes()
-            for r, x, y in zip(some, [0, *(c + 1 for c in cut)], [*cut, len(ids)]):
-                self.known[r] = raw[4 * x : 4 * y]
-        for r in odd:
-            self.known[r] = np.array(self.library.encode(r.decode(), add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def encode(self, texts: list[bytes]) -> list[bytes]:
-        split = [t.split() for t in texts]
-        self.learn(set().union(*split))
-        known = self.known
-        return [b"".join([known[r] for r in runs]) for runs in split]
+        self.marks = tuple(s for s, _ in special)
+        vocab = self.library.get_vocab()
+        self.ends = np.zeros(max(vocab.values()) + 1, dtype=bool)
+        self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+        self.forget()
+
+    def forget(self) -> None:
+        self.slot: dict[int, int] = {}
+        self.first, self.flat = np.zeros(1, np.int64), np.zeros(0, np.uint32)
+
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype=np.uint32)
+
+    def _encode_runs(self, runs: list[str]) -> tuple[list[int], np.ndarray, np.ndarray]:
+        """Places of the runs in the order in which they were encoded, their numbers of ids, and the ids."""
+        order: list[int] = []
+        sizes: list[np.ndarray] = []
+        flat: list[np.ndarray] = []
+        match, pieces, rest = self.SIMPLE.fullmatch, [], []
+        for i, r in enumerate(runs):
+            m = match(r)
+            if m is None:
+                rest.append(i)
+            else:
+                pieces.append((i, 2 if m[1] else 1))
+        for a in range(0, len(pieces), 5000):
+            some = pieces[a : a + 5000]
+            ids = self._ids(" ".join([runs[i] for i, _ in some]))
+            cut = np.flatnonzero(self.ends[ids]) + 1
+            last = np.cumsum([n for _, n in some])
+            if len(cut) != last[-1]:
+                rest += [i for i, _ in some]
+                continue
+            order += [i for i, _ in some]
+            sizes.append(np.diff(cut[last - 1], prepend=0))
+            flat.append(ids)
+        alone = [i for i in rest if any(m in runs[i] for m in self.marks)]
+        rest = [i for i in rest if not any(m in runs[i] for m in self.marks)] if alone else rest
+        for a in range(0, len(rest), 2000):
+            some = rest[a : a + 2000]
+            ids = self._ids(self.between.join([runs[i] for i in some]))
+            cut = np.flatnonzero(ids == self.between_id)
+            order += some
+            sizes.append(np.diff(cut, prepend=-1, append=len(ids)) - 1)
+            flat.append(ids[ids != self.between_id])
+        for i in alone:
+            flat.append(self._ids(runs[i]))
+            sizes.append(np.array([len(flat[-1])]))
+            order.append(i)
+        return order, np.concatenate(sizes), np.concatenate(flat)
+
+    def encode(self, block: TextBlock) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, one after another, and where each text's begin."""
+        words = words_of(block)
+        raw = block.data.tobytes()
+        fold = b"<|" not in raw and not any(m.encode() in raw for m in self.marks)  # special tokens heed case
+        kinds, at, which = np.unique(word_hashes(words, lower=fold), return_index=True, return_inverse=True)
+        keys = kinds.tolist()
+        new = [i for i, k in enumerate(keys) if k not in self.slot]
+        if new and len(self.slot) + len(new) > self.remembered:
+            self.forget()
+            new = range(len(keys))
+        if new:
+            begin, end = words.start[at].tolist(), words.end[at].tolist()
+            runs = [(r.lower() if fold else r).decode() for r in (raw[begin[i] : end[i]] for i in new)]
+            order, sizes, flat = self._encode_runs(runs)
+            base = len(self.first) - 1
+            self.slot.update(zip([keys[new[i]] for i in order], range(base, base + len(order))))
+            self.first = np.concatenate([self.first, self.first[-1] + np.cumsum(sizes)])
+            self.flat = np.concatenate([self.flat, flat])
+        slots = np.array([self.slot[k] for k in keys], dtype=np.int64)[which]
+        begin = self.first[slots]
+        size = self.first[slots + 1] - begin
+        total = np.concatenate([[0], np.cumsum(size)])
+        ids = self.flat[np.arange(total[-1]) + np.repeat(begin - total[:-1], size)]
+        return ids, total[words.first]
+
+
+@lru_cache(maxsize=2)
+def encoder(path: str) -> WordEncoder:
+    return WordEncoder(path)
 
 
 def _default_path() -> str:
@@ -203,41 +271,38 @@ def write_token_files(docs: DataFrame, path: str, vocab_path: str | None = None,
 
     Equal ids keep their rows next to each other, ordered by text; a null id counts as the least integer.
     """
-    vocab, end = vocab_path or _default_path(), np.array([end_id], dtype="<u4").tobytes()
+    vocab = vocab_path or _default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyarrow.fs import FileSystem
 
         fs, root = FileSystem.from_uri(path)
-        encoder, part, seq = WordEncoder(vocab), TaskContext.get().partitionId(), 0
-        ids: list[int] = []
-        sizes: list[int] = []
-        raw: list[bytes] = []
-        held = 0
+        encode, part, seq = encoder(vocab).encode, TaskContext.get().partitionId(), 0
+        doc_ids: list[int] = []
+        sizes: list[np.ndarray] = []
+        ids: list[np.ndarray] = []
+        held, made = 0, False
 
         def flush():
             name = f"part-{part:06d}-{seq:05d}-{uuid.uuid4().hex}.pfor"
             with fs.open_output_stream(f"{root}/{name}") as out:
-                out.write(file_bytes(np.array(ids, dtype=np.int64), np.array(sizes), np.frombuffer(b"".join(raw), dtype="<u4")))
-            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "file": [name], "n_docs": [len(ids)], "n_ids": [held]})
+                out.write(file_bytes(np.array(doc_ids, dtype=np.int64), np.concatenate(sizes), np.concatenate(ids)))
+            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "file": [name], "n_docs": [len(doc_ids)], "n_ids": [held]})
 
-        made = False
         for batch in batches:
             for some in chunks(batch, text_column):
                 if not made:
                     fs.create_dir(root, recursive=True)
                     made = True
-                block = text_block(some.column(text_column))
-                data, bounds = block.data.tobytes(), block.bounds.tolist()
-                for i, got in zip(some.column(id_column).to_pylist(), encoder.encode([data[a:b] for a, b in zip(bounds, bounds[1:])])):
-                    ids.append(-(1 << 63) if i is None else i)
-                    raw.append(got + end)
-                    sizes.append(len(got) // 4 + 1)
-                    held += sizes[-1]
+                got, first = encode(text_block(some.column(text_column)))
+                doc_ids += [-(1 << 63) if i is None else i for i in some.column(id_column).to_pylist()]
+                sizes.append(np.diff(first) + 1)
+                ids.append(np.insert(got, first[1:], np.uint32(end_id)))
+                held += len(ids[-1])
                 if held >= IDS_PER_FILE:
                     yield flush()
-                    seq, held, ids, sizes, raw = seq + 1, 0, [], [], []
-        if ids:
+                    seq, held, doc_ids, sizes, ids = seq + 1, 0, [], [], []
+        if doc_ids:
             yield flush()
 
     n = partitions or shuffle_partitions(docs.sparkSession)
@@ -259,7 +324,8 @@ def read_token_files(manifest: DataFrame, path: str, id_column: str = "doc_id")
             for name, start in zip(batch.column("file").to_pylist(), batch.column("start").to_pylist()):
                 with fs.open_input_stream(f"{root}/{name}") as source:
                     found = TokenFile(source.read())
-                raw, first = memoryview(found.ids().astype("<u4").tobytes()), (found.first * 4).tolist()
+                raw = memoryview(b"".join([found.ids(a, SLAB).astype("<u4").tobytes() for a in range(0, found.n_ids, SLAB)]))
+                first = (found.first * 4).tolist()
                 crc = [zlib.crc32(raw[a:b]) for a, b in zip(first, first[1:])]
                 null = pa.array(found.doc_ids == -(1 << 63))
                 ids = pc.if_else(null, None, pa.array(found.doc_ids))

@@ -2,14 +2,17 @@ import zlib
 
 import numpy as np
 from fusekit import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 from fusekit.llm import tokenfile as tf
+from fusekit.llm.blocks import text_block
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
+ENCODER = tf.WordEncoder(PATH, remembered=50)
 LIBRARY = Tokenizer.from_file(PATH)
 
 
@@ -32,8 +35,14 @@ def test_damage_is_noticed():
 @settings(max_examples=200, deadline=None)
 @given(st.lists(st.text(max_size=40), min_size=1, max_size=4))
 def test_words_like_the_library(texts):
-    got = tf.WordEncoder(PATH).encode([t.encode() for t in texts])
-    assert [np.frombuffer(g, "<u4").tolist() for g in got] == [LIBRARY.encode(t, add_special_tokens=False).ids for t in texts]
+    ids, first = ENCODER.encode(text_block(pa.array(texts)))
+    assert [ids[a:b].tolist() for a, b in zip(first, first[1:])] == [LIBRARY.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+@pytest.mark.parametrize("text", ["The <|endoftext|>A<|STARTOFTEXT|> it'S It's", "İstanbul ÀB ça, ça. x.. ,a a1b2 ½ \u0301e e\u0301! <|startoftext|>", "a\x85b\u00a0c"])
+def test_odd_words(text):
+    ids, _ = ENCODER.encode(text_block(pa.array([text])))
+    assert ids.tolist() == LIBRARY.encode(text, add_special_tokens=False).ids
 
 
 def expected(rows):
