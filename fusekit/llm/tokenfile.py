@@ -170,7 +170,7 @@ class WordEncoder:
     #: Runs that the vocabulary's pattern cuts into one piece, or two with the mark at the end.
     SIMPLE = re.compile("[a-z\u00e0-\u00f6\u00f8-\u00ff]+([.,;:!?]?)")
 
-    def __init__(self, path: str, remembered: int = 600_000):
+    def __init__(self, path: str, remembered: int = 1_500_000):
         self.library, self.remembered = _library(path), remembered
         special = [(t.content, i) for i, t in self.library.get_added_tokens_decoder().items() if t.special]
         self.between, self.between_id = special[-1]
@@ -181,9 +181,16 @@ class WordEncoder:
         self.forget()
 
     def forget(self) -> None:
-        self.slot: dict[int, int] = {}
+        self.keys, self.slots = np.zeros(0, np.uint64), np.zeros(0, np.int32)  # sorted hashes of known runs
         self.first, self.flat = np.zeros(1, np.int64), np.zeros(0, np.uint32)
 
+    def _find(self, kinds: np.ndarray) -> np.ndarray:
+        """Slots of the hashes, -1 for those not met before."""
+        if not len(self.keys):
+            return np.full(len(kinds), -1, np.int64)
+        at = np.minimum(np.searchsorted(self.keys, kinds), len(self.keys) - 1)
+        return np.where(self.keys[at] == kinds, self.slots[at], -1)
+
     def _ids(self, text: str) -> np.ndarray:
         return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype=np.uint32)
 
@@ -231,20 +238,24 @@ class WordEncoder:
         raw = block.data.tobytes()
         fold = b"<|" not in raw and not any(m.encode() in raw for m in self.marks)  # special tokens heed case
         kinds, at, which = np.unique(word_hashes(words, lower=fold), return_index=True, return_inverse=True)
-        keys = kinds.tolist()
-        new = [i for i, k in enumerate(keys) if k not in self.slot]
-        if new and len(self.slot) + len(new) > self.remembered:
+        found = self._find(kinds)
+        new = np.flatnonzero(found < 0)
+        if len(new) and len(self.keys) + len(new) > self.remembered:
             self.forget()
-            new = range(len(keys))
-        if new:
-            begin, end = words.start[at].tolist(), words.end[at].tolist()
-            runs = [(r.lower() if fold else r).decode() for r in (raw[begin[i] : end[i]] for i in new)]
-            order, sizes, flat = self._encode_runs(runs)
+            new = np.arange(len(kinds))
+        if len(new):
+            begin, end = words.start[at[new]].tolist(), words.end[at[new]].tolist()
+            if fold:
+                raw = raw.lower()
+            order, sizes, flat = self._encode_runs([raw[a:b].decode() for a, b in zip(begin, end)])
             base = len(self.first) - 1
-            self.slot.update(zip([keys[new[i]] for i in order], range(base, base + len(order))))
+            keys = np.concatenate([self.keys, kinds[new[order]]])
+            by = np.argsort(keys, kind="stable")
+            self.keys, self.slots = keys[by], np.concatenate([self.slots, np.arange(base, base + len(order), dtype=np.int32)])[by]
             self.first = np.concatenate([self.first, self.first[-1] + np.cumsum(sizes)])
             self.flat = np.concatenate([self.flat, flat])
-        slots = np.array([self.slot[k] for k in keys], dtype=np.int64)[which]
+            found = self._find(kinds)
+        slots = found[which]
         begin = self.first[slots]
         size = self.first[slots + 1] - begin
         total = np.concatenate([[0], np.cumsum(size)])
