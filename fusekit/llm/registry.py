@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, html, langid, media, packing, quality, tokenfile
+from fusekit.llm import bpe, html, jaccard, langid, media, packing, quality, tokenfile
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_html": html.op3_html,
         "op5_bpe": bpe.op5_bpe,
         "op6_langid": langid.op6_langid,
+        "op7_jaccard": jaccard.op7_jaccard,
         "op8_token_files": tokenfile.op8_token_files,
         "op10_quality": quality.op10_quality,
     }
@@ -19,5 +20,6 @@ def queries() -> dict:
 
 def oracles() -> dict[str, str]:
     return {
+        "op7_jaccard": jaccard.ORACLE,
         "op10_quality": quality.ORACLE,
     }
