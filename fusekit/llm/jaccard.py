@@ -128,9 +128,13 @@ def set_prefixes(docs: DataFrame, levels: np.ndarray, id_column: str = "doc_id",
 
 
 def shared_members(groups: DataFrame) -> DataFrame:
-    """Postings (member, id, n, pos) of the prefix members that occur in two groups or more."""
+    """Postings (member, id, n, pos) of the members that occur in two groups or more.
+
+    ``groups`` has id, n and the packed members as ``prefix``; pos is a member's place there, or what the
+    packed column ``places`` says where there is one.
+    """
     spark = groups.sparkSession
-    buckets = 2 * shuffle_partitions(spark)
+    buckets, placed = 2 * shuffle_partitions(spark), "places" in groups.columns
     raw_schema = "bucket int, member long, id long, n int, pos int, packed binary"
     entry = np.dtype([("member", "<i8"), ("id", "<i8"), ("n", "<i4"), ("pos", "<i4")])
 
@@ -164,10 +168,11 @@ def shared_members(groups: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(spread, pa.int32()), pa.array(o["member"]), pa.array(o["id"]), pa.array(o["n"]), pa.array(o["pos"]), pa.nulls(len(o), pa.binary())], names=names)
 
         for batch in batches:
-            for i, n, raw in zip(batch.column("id").to_pylist(), batch.column("n").to_pylist(), batch.column("prefix").to_pylist()):
+            places = batch.column("places").to_pylist() if placed else [None] * batch.num_rows
+            for i, n, raw, at in zip(batch.column("id").to_pylist(), batch.column("n").to_pylist(), batch.column("prefix").to_pylist(), places):
                 members = np.frombuffer(raw, "<i8")
                 rows = np.empty(len(members), entry)
-                rows["member"], rows["id"], rows["n"], rows["pos"] = members, i, n, np.arange(len(members))
+                rows["member"], rows["id"], rows["n"], rows["pos"] = members, i, n, np.arange(len(members)) if at is None else np.frombuffer(at, "<i4")
                 held.append(rows)
                 n_held += len(members)
                 if n_held >= _ENTRIES_AT_ONCE:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, html, jaccard, langid, media, packing, quality, tokenfile
+from fusekit.llm import bpe, chaining, html, jaccard, langid, media, packing, quality, tokenfile
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_packing": packing.op1_packing,
         "op2_flac": media.op2_flac,
         "op3_html": html.op3_html,
+        "op4_substrings": chaining.op4_substrings,
         "op5_bpe": bpe.op5_bpe,
         "op6_langid": langid.op6_langid,
         "op7_jaccard": jaccard.op7_jaccard,
