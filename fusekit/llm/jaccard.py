@@ -26,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from fusekit.llm.blocks import chunks, map_chunks, mix, text_block, window_hashes, word_hashes, words_of
 from fusekit.operators.components import connected_components
@@ -243,8 +244,10 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     labelled = written(postings.join(parts.select(F.col("vertex").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id")), "labelled")
     mixed = labelled.groupBy("member").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("member")
     left = labelled.join(mixed, "member", "left_semi")
-    right = left.select("member", F.col("id").alias("other"), F.col("n").alias("m"), F.col("pos").alias("at"), F.col("component").alias("others"))
-    met = left.join(right, "member").filter(f"id < other AND component <> others AND {_large_enough(percent)} AND least(pos, at) + least(n - pos, m - at) >= {need}")
+    # two texts of different components have at most so many common members before this one
+    left = left.withColumn("before", F.row_number().over(Window.partitionBy("id").orderBy("pos")) - 1)
+    right = left.select("member", F.col("id").alias("other"), F.col("n").alias("m"), F.col("pos").alias("at"), F.col("component").alias("others"), F.col("before").alias("ahead"))
+    met = left.join(right, "member").filter(f"id < other AND component <> others AND {_large_enough(percent)} AND least(before, ahead) + least(n - pos, m - at) >= {need}")
     met = met.groupBy("id", "other", "n", "m").agg(F.min("pos").alias("pos"), F.min("at").alias("at"))
     # now the first common member is known: what follows it bounds the overlap
     rest = met.filter(f"least(n - pos, m - at) >= {need}").select(F.col("id").alias("a"), F.col("other").alias("b")).join(tried, ["a", "b"], "left_anti")
