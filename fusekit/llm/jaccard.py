@@ -229,11 +229,12 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     docs = docs.select(id_column, text_column)
     sets = written(set_prefixes(docs, rarity_levels(frequency_sketch(docs, text_column)), id_column, text_column, percent, size), "sets").withColumnRenamed(id_column, "id")
     filled = sets.filter("n > 0")
-    classes = filled.groupBy("digest").agg(F.min("id").alias("rep"))
+    # written, so that the joins below meet plain exchanges, whose hot partitions Spark can split
+    classes = written(filled.groupBy("digest").agg(F.min("id").alias("rep")), "classes")
     groups = filled.groupBy("digest").agg(F.min(F.struct("id", "n", "prefix")).alias("least")).select("least.id", "least.n", "least.prefix")
     postings = written(shared_members(groups), "postings")
 
-    central = postings.groupBy("member").agg(F.min(F.struct("pos", "id", "n")).alias("c"))
+    central = written(postings.groupBy("member").agg(F.min(F.struct("pos", "id", "n")).alias("c")), "central")
     need = f"-floor(-{percent} * (n + m) / {100 + percent})"
     first = postings.join(central.select("member", F.col("c.id").alias("other"), F.col("c.n").alias("m"), F.col("c.pos").alias("at")), "member")
     first = first.filter(f"id <> other AND {_large_enough(percent)} AND least(pos, at) + least(n - pos, m - at) >= {need}")
@@ -243,6 +244,7 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
 
     labelled = written(postings.join(parts.select(F.col("vertex").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id")), "labelled")
     mixed = labelled.groupBy("member").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("member")
+    mixed = written(mixed, "mixed")
     left = labelled.join(mixed, "member", "left_semi")
     # two texts of different components have at most so many common members before this one
     left = left.withColumn("before", F.row_number().over(Window.partitionBy("id").orderBy("pos")) - 1)
