@@ -38,8 +38,9 @@ from fusekit.session import scratch_path, shuffle_partitions, table, written
 MAGIC = b"PFOR\x01\0\0\0"
 BLOCK = 128
 PERCENTILE = 90
-IDS_PER_FILE = 2 << 20
-SLAB = 1 << 18
+IDS_PER_FILE = 1 << 20
+SLAB = 1 << 17
+CHUNK_BYTES = 1 << 20
 _INDEX = np.dtype([("start", "<u8"), ("low", "<u4"), ("width", "u1"), ("exceptions", "u1")])
 
 
@@ -170,7 +171,7 @@ class WordEncoder:
     #: Runs that the vocabulary's pattern cuts into one piece, or two with the mark at the end.
     SIMPLE = re.compile("[a-z\u00e0-\u00f6\u00f8-\u00ff]+([.,;:!?]?)")
 
-    def __init__(self, path: str, remembered: int = 1_500_000):
+    def __init__(self, path: str, remembered: int = 1_000_000):
         self.library, self.remembered = _library(path), remembered
         special = [(t.content, i) for i, t in self.library.get_added_tokens_decoder().items() if t.special]
         self.between, self.between_id = special[-1]
@@ -301,7 +302,7 @@ def write_token_files(docs: DataFrame, path: str, vocab_path: str | None = None,
             return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "file": [name], "n_docs": [len(doc_ids)], "n_ids": [held]})
 
         for batch in batches:
-            for some in chunks(batch, text_column):
+            for some in chunks(batch, text_column, CHUNK_BYTES):
                 if not made:
                     fs.create_dir(root, recursive=True)
                     made = True
@@ -316,7 +317,7 @@ def write_token_files(docs: DataFrame, path: str, vocab_path: str | None = None,
         if doc_ids:
             yield flush()
 
-    n = partitions or shuffle_partitions(docs.sparkSession)
+    n = partitions or 2 * shuffle_partitions(docs.sparkSession)
     ordered = docs.select(id_column, text_column).repartitionByRange(n, id_column).sortWithinPartitions(id_column, text_column)
     return written(ordered.mapInArrow(run, _MANIFEST), "token-manifest")
 
