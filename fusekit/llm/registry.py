@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fusekit.llm import bpe, chaining, html, jaccard, langid, media, packing, quality, tokenfile
+from fusekit.llm import bpe, chaining, html, jaccard, langid, lm, media, packing, quality, tokenfile
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op6_langid": langid.op6_langid,
         "op7_jaccard": jaccard.op7_jaccard,
         "op8_token_files": tokenfile.op8_token_files,
+        "op9_backoff": lm.op9_backoff,
         "op10_quality": quality.op10_quality,
     }
 
@@ -22,5 +23,6 @@ def queries() -> dict:
 def oracles() -> dict[str, str]:
     return {
         "op7_jaccard": jaccard.ORACLE,
+        "op9_backoff": lm.ORACLE,
         "op10_quality": quality.ORACLE,
     }
