@@ -12,7 +12,7 @@ sets over the threshold share a member among the first n - ceil(t n) + 1 of each
 4. Members whose groups are not yet all in one component pair the rest, filtered by size and position,
    so no link between different components is lost. Exact sets, from whole texts, decide every pair.
 
-Cases: null and empty texts and those without words have size 0 and stay alone. Equal sets are one class
+Cases: null and empty texts and those without words have size 0 and stay alone, as do rows with a null id. Equal sets are one class
 from the start. Rows that share an id count as linked. Extra columns are ignored. An empty table gives
 an empty result.
 """
@@ -228,7 +228,7 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     """``id``, ``n_shingles`` and ``component_id`` (the least id that links reach) of each row."""
     docs = docs.select(id_column, text_column)
     sets = written(set_prefixes(docs, rarity_levels(frequency_sketch(docs, text_column)), id_column, text_column, percent, size), "sets").withColumnRenamed(id_column, "id")
-    filled = sets.filter("n > 0")
+    filled = sets.filter("n > 0 AND id IS NOT NULL")
     # written, so that the joins below meet plain exchanges, whose hot partitions Spark can split
     classes = written(filled.groupBy("digest").agg(F.min("id").alias("rep")), "classes")
     groups = filled.groupBy("digest").agg(F.min(F.struct("id", "n", "prefix")).alias("least")).select("least.id", "least.n", "least.prefix")
@@ -256,11 +256,11 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     more = written(verified(written(rest, "pairs"), docs, id_column, text_column, percent, size), "links")
 
     twins = sets.groupBy("id").agg(F.count("*").alias("rows"), F.min("digest").alias("low"), F.max("digest").alias("high")).filter("rows > 1 AND low <> high")
-    same_id = sets.join(twins.select("id"), "id", "left_semi").filter("n > 0").join(classes, "digest").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    same_id = filled.join(twins.select("id"), "id", "left_semi").join(classes, "digest").select(F.col("id").alias("a"), F.col("rep").alias("b"))
     final = connected_components(links.unionByName(more).unionByName(same_id), "a", "b").select(F.col("vertex").alias("rep"), "component")
     members = filled.select("id", "n", "digest").join(classes, "digest").select("id", "n", "rep").join(final, "rep", "left")
     members = members.select("id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
-    alone = sets.filter("n = 0").select("id", F.lit(0).cast("long").alias("n_shingles"), F.col("id").alias("component_id"))
+    alone = sets.filter("n = 0 OR id IS NULL").select("id", F.col("n").cast("long").alias("n_shingles"), F.col("id").alias("component_id"))
     return members.unionByName(alone).withColumnRenamed("id", id_column)
 
 

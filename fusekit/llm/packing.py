@@ -79,18 +79,19 @@ def best_fit(sizes: list[int], sources: list, clusters: list, capacity: int) ->
     return out, len(in_sources)
 
 
-def pack(items: DataFrame, id_column: str = "doc_id", capacity: int = CAPACITY, items_per_shard: int = ITEMS_PER_SHARD, avoid_same_source: bool = True) -> DataFrame:
+def pack(items: DataFrame, id_column: str = "doc_id", capacity: int = CAPACITY, items_per_shard: int = ITEMS_PER_SHARD, avoid_same_source: bool = True, rows: int | None = None) -> DataFrame:
     """One row for each piece: id, piece, first token and length, bin, offset in it, tokens in the bin.
 
     ``items`` has the columns of `sized`; a bin's number is its shard's times 2^32 plus its own.
+    ``rows`` is the number of items where it is known, which saves making them twice.
     """
-    shards = max(1, -(-items.select(id_column).count() // items_per_shard))
+    shards = max(1, -(-(items.select(id_column).count() if rows is None else rows) // items_per_shard))
     kind = items.schema[id_column].dataType.simpleString()
 
     def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = pa.Table.from_batches(list(batches))  # about items_per_shard rows of numbers
-        base = rows.column("shard")[0].as_py() << 32
-        ids, sources, totals, clusters = (rows.column(c).to_pylist() for c in (id_column, "source", "n_tokens", "cluster"))
+        got = pa.Table.from_batches(list(batches))  # about items_per_shard rows of numbers
+        base = got.column("shard")[0].as_py() << 32
+        ids, sources, totals, clusters = (got.column(c).to_pylist() for c in (id_column, "source", "n_tokens", "cluster"))
         rest = [t % capacity if t % capacity or not t else capacity for t in totals]
         key = [(-r, i is None, i if i is not None else 0, c) for r, i, c in zip(rest, ids, clusters)]
         by = sorted(range(len(ids)), key=key.__getitem__)
@@ -104,7 +105,7 @@ def pack(items: DataFrame, id_column: str = "doc_id", capacity: int = CAPACITY,
                 out.append([ids[i], capacity, piece, piece * capacity, len(fill), 0])
                 fill.append(capacity)
         cols = list(zip(*out))
-        kinds = [rows.schema.field(id_column).type, pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
+        kinds = [got.schema.field(id_column).type, pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()]
         cols = [*cols[:4], [base + b for b in cols[4]], cols[5], [fill[b] for b in cols[4]]]
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=[id_column, *(x.split()[0] for x in _PACKED.split(", "))])
 
@@ -113,4 +114,5 @@ def pack(items: DataFrame, id_column: str = "doc_id", capacity: int = CAPACITY,
 
 
 def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pack(sized(table(spark, sf_dir, "documents")))
+    docs = table(spark, sf_dir, "documents")
+    return pack(sized(docs), rows=docs.count())
