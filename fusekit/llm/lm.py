@@ -18,6 +18,7 @@ gives an empty result.
 
 from __future__ import annotations
 
+import struct
 import uuid
 from collections.abc import Iterator
 
@@ -33,28 +34,40 @@ from fusekit.session import scratch_path, shuffle_partitions, table, written
 ORDER = 3
 BACKOFF = 0.4
 MIN_COUNT = 2
-BLOCK_BYTES = 6 << 20
+BLOCK_BYTES = 7 << 20
+_PACKED_AT_ONCE = 1 << 14  # a multiple of 8, so runs end on whole bytes
 _BUCKETS_A_PARTITION = 2
 
 
 def packed_hashes(values: np.ndarray) -> bytes:
-    """Rising 64-bit values as the first one and the differences in as few bytes each as the largest needs."""
+    """Rising 64-bit values as the first one and the differences, bit-packed at the width that nearly all
+    of them need; the high parts of the others follow with their places."""
     if not len(values):
         return b""
     steps = np.diff(values)
-    width = max(1, (int(steps.max()).bit_length() + 7) // 8) if len(steps) else 1
-    planes = np.ascontiguousarray(steps.astype("<u8")[:, None].view(np.uint8).reshape(-1, 8)[:, :width])
-    return bytes([width]) + int(values[0]).to_bytes(8, "little") + planes.tobytes()
+    n = len(steps)
+    width = max(1, int(np.partition(steps, n * 199 // 200)[n * 199 // 200]).bit_length()) if n else 1
+    far = np.flatnonzero(steps >> np.uint64(width)) if width < 64 else np.zeros(0, np.int64)
+    bits = [np.packbits(np.unpackbits(steps[i : i + _PACKED_AT_ONCE].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)[:, 64 - width :]).tobytes() for i in range(0, n, _PACKED_AT_ONCE)]
+    head = struct.pack("<BQII", width, int(values[0]), n, len(far))
+    return b"".join([head, far.astype("<u4").tobytes(), (steps[far] >> np.uint64(width)).astype("<u8").tobytes(), *bits])
 
 
 def unpacked_hashes(raw: bytes) -> np.ndarray:
     if not raw:
         return np.zeros(0, np.uint64)
-    width, first = raw[0], np.uint64(int.from_bytes(raw[1:9], "little"))
-    planes = np.frombuffer(raw, np.uint8, offset=9).reshape(-1, width)
-    steps = np.zeros((len(planes), 8), np.uint8)
-    steps[:, :width] = planes
-    return np.concatenate([[first], first + np.cumsum(steps.view("<u8").ravel(), dtype=np.uint64)])
+    width, first, n, many = struct.unpack_from("<BQII", raw)
+    at = struct.calcsize("<BQII")
+    far, high = np.frombuffer(raw, "<u4", many, at), np.frombuffer(raw, "<u8", many, at + 4 * many)
+    packed = np.frombuffer(raw, np.uint8)[at + 12 * many :]
+    steps = np.zeros(n, np.uint64)
+    for i in range(0, n, _PACKED_AT_ONCE):
+        m = min(_PACKED_AT_ONCE, n - i)
+        full = np.zeros((m, 64), np.uint8)
+        full[:, 64 - width :] = np.unpackbits(packed[i * width // 8 : (i * width + m * width + 7) // 8], count=m * width).reshape(m, width)
+        steps[i : i + m] = np.packbits(full, axis=1).view(">u8").ravel()
+    steps[far] |= high << np.uint64(width)
+    return np.concatenate([[np.uint64(first)], np.uint64(first) + np.cumsum(steps, dtype=np.uint64)])
 
 
 def packed_counts(counts: np.ndarray) -> bytes:
@@ -106,7 +119,7 @@ def exploded(docs: DataFrame, path: str, buckets: int, id_column: str, text_colu
                 writer.write_table(rows)
             fs.create_dir(root, recursive=True)
             with fs.open_output_stream(f"{root}/{name}") as out:
-                out.write(zstandard.ZstdCompressor(level=3).compress(sink.getvalue()))
+                out.write(zstandard.ZstdCompressor(level=6).compress(sink.getvalue()))
             g, _ = grams(rows.column(text_column))
             values, n = np.unique(np.concatenate([x[x != 0] for x in g]), return_counts=True)
             cut = [0, *np.searchsorted(values, bounds).tolist(), len(values)]

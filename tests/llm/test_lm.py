@@ -18,6 +18,13 @@ def test_packing(values, counts):
     assert lm.unpacked_counts(lm.packed_counts(np.array(counts, np.int64)), len(counts)).tolist() == counts
 
 
+def test_packing_many():
+    rnd = np.random.default_rng(3)
+    values = np.unique(rnd.integers(0, 2**63, 50_001, dtype=np.uint64) * np.uint64(2))
+    raw = lm.packed_hashes(values)
+    assert (lm.unpacked_hashes(raw) == values).all() and len(raw) < 6.4 * len(values)
+
+
 def brute(rows):
     texts = [(i, [w.lower() for w in (t or "").encode().split()]) for i, t in rows]
     c = Counter(tuple(w[k : k + n]) for _, w in texts for n in (1, 2, 3) for k in range(len(w) - n + 1))
