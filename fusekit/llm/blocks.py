@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -97,17 +98,36 @@ def words_of(block: TextBlock) -> WordBlock:
     return WordBlock(block, start, end, np.searchsorted(start, bounds).astype(np.int64))
 
 
+_SEGMENT = 1 << 20
+
+
+@lru_cache(maxsize=1)
+def _segment_powers() -> tuple[np.ndarray, np.ndarray]:
+    return powers(_SEGMENT + 1, _FACTOR), powers(_SEGMENT + 1, _INVERSE)
+
+
 def word_hashes(words: WordBlock, lower: bool = False) -> np.ndarray:
-    """A 64-bit hash of each word's bytes, by prefix sums of a polynomial; ``lower`` folds A-Z."""
-    data = words.text.data
+    """A 64-bit hash of each word's bytes, by prefix sums of a polynomial; ``lower`` folds A-Z.
+
+    Words are in rising order; the sums are made for a segment of the bytes at a time.
+    """
+    data, out = words.text.data, np.empty(len(words.start), dtype=np.uint64)
     values = _BYTE_VALUES
     if lower:
         values = values.copy()
         values[65:91] = values[97:123]
-    sums = np.zeros(len(data) + 1, dtype=np.uint64)
-    np.cumsum(values[data] * powers(len(data), _FACTOR), out=sums[1:])
-    size = (words.end - words.start).astype(np.uint64)
-    return mix((sums[words.end] - sums[words.start]) * powers(len(data) + 1, _INVERSE)[words.start] + size)
+    cuts = np.searchsorted(words.start, np.arange(0, len(data) + _SEGMENT // 2, _SEGMENT // 2))
+    for a, b in zip(cuts.tolist(), cuts[1:].tolist()):
+        if a == b:
+            continue
+        low = int(words.start[a])
+        size = int(words.end[b - 1]) - low
+        up, down = _segment_powers() if size <= _SEGMENT else (powers(size + 1, _FACTOR), powers(size + 1, _INVERSE))
+        sums = np.zeros(size + 1, dtype=np.uint64)
+        np.cumsum(values[data[low : low + size]] * up[:size], out=sums[1:])
+        start, end = words.start[a:b] - low, words.end[a:b] - low
+        out[a:b] = mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+    return out
 
 
 def window_hashes(h: np.ndarray, k: int, salt: int = 0) -> np.ndarray:
