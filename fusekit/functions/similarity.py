@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -50,8 +51,6 @@ def jaro_winkler_value(a: str, b: str) -> float:
 
 def jaro_winkler(a: Column, b: Column) -> Column:
     """Spark has no such function, so this one runs in Python, a batch at a time."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def run(x: pd.Series, y: pd.Series) -> pd.Series:
         return pd.Series([None if i is None or j is None else jaro_winkler_value(i, j) for i, j in zip(x, y)], dtype="float64")

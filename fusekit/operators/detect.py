@@ -12,6 +12,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -182,32 +183,36 @@ def _set_terms(config: Config, kinds: dict[str, T.DataType]) -> list[tuple[Colum
 
     What is left on both sides pairs off as contradictions of the least weights; the surplus is missing.
     """
-    import pandas as pd
-
-
     out = []
     for a in config.sets:
         number = is_number(kinds[a.name].elementType)
-        tau = a.tau
-
-        @F.pandas_udf("similar double, compared double")
-        def run(x: pd.Series, wx: pd.Series, y: pd.Series, wy: pd.Series, number=number, tau=tau) -> pd.DataFrame:
-            rows = [set_terms(p, pw, q, qw, tau, number) for p, pw, q, qw in zip(x, wx, y, wy)]
-            return pd.DataFrame(rows, columns=["similar", "compared"])
-
         cast = "array<double>" if number else "array<string>"
-        got = run(F.col(f"l_{a.name}").cast(cast), F.col(f"l_{a.name}__w"), F.col(f"r_{a.name}").cast(cast), F.col(f"r_{a.name}__w"))
+        got = _set_udf(a.tau, number)(F.col(f"l_{a.name}").cast(cast), F.col(f"l_{a.name}__w"), F.col(f"r_{a.name}").cast(cast), F.col(f"r_{a.name}__w"))
         out.append((got["similar"], got["compared"]))
     return out
 
 
+def _set_udf(tau: float, number: bool):
+    @F.pandas_udf("similar double, compared double")
+    def run(x: pd.Series, wx: pd.Series, y: pd.Series, wy: pd.Series) -> pd.DataFrame:
+        rows = [set_terms(p, pw, q, qw, tau, number) for p, pw, q, qw in zip(x, wx, y, wy)]
+        return pd.DataFrame(rows, columns=["similar", "compared"])
+
+    return run
+
+
 def set_terms(x, wx, y, wy, tau: float, number: bool) -> tuple[float, float]:
     if x is None or y is None or not len(x) or not len(y):
         return 0.0, 0.0
     near = []
     for i, p in enumerate(x):
         for j, q in enumerate(y):
-            s = _near(p, q, number)
+            if p == q:
+                s = 1.0
+            elif not number and abs(len(p) - len(q)) > (1 - tau) * max(len(p), len(q)) or not number and (1 - tau) * max(len(p), len(q)) < 1:
+                continue  # not even one edit is allowed
+            else:
+                s = _near(p, q, number)
             if s >= tau:
                 near.append((-s, min(wx[i], wy[j]), i, j))
     used_x, used_y, similar, compared = set(), set(), 0.0, 0.0
