@@ -4,13 +4,16 @@ A set is the distinct runs of five case-folded words of a text (the whole text w
 members are ordered from rare to frequent by a fixed-size count sketch over all texts, ties by hash; two
 sets over the threshold share a member among the first n - ceil(t n) + 1 of each.
 
-1. Texts with equal prefixes, sizes and sets form one group; only the group goes on.
+1. Texts with equal sets form one class, and classes with equal prefixes and sizes one group; only the
+   group goes on.
 2. Prefix members that occur in one group only are dropped: blocks of groups exchange one entry for each
    member and block, so frequent members cost no more than rare ones.
-3. Each member's groups are compared with its most central one (the member stands earliest there): a
-   linear number of pairs joins dense clusters.
-4. Members whose groups are not yet all in one component pair the rest, filtered by size and position,
-   so no link between different components is lost. Exact sets, from whole texts, decide every pair.
+3. Each member's groups are paired with its most central one (the member stands earliest there), filtered
+   by size and position, and expanded: every class of a group is verified against the central class, and
+   against the first class of its own group. A linear number of pairs joins dense clusters.
+4. Groups are then expanded to classes under those members whose classes are not yet all in one component,
+   and what is left is paired, so no link between different components is lost. Exact sets, from whole
+   texts, decide every pair.
 
 Cases: null and empty texts and those without words have size 0 and stay alone, as do rows with a null id. Equal sets are one class
 from the start. Rows that share an id count as linked. Extra columns are ignored. An empty table gives
@@ -231,17 +234,31 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     filled = sets.filter("n > 0 AND id IS NOT NULL")
     # written, so that the joins below meet plain exchanges, whose hot partitions Spark can split
     classes = written(filled.groupBy("digest").agg(F.min("id").alias("rep")), "classes")
-    groups = filled.groupBy("digest").agg(F.min(F.struct("id", "n", "prefix")).alias("least")).select("least.id", "least.n", "least.prefix")
+    sole = filled.groupBy("digest").agg(F.min(F.struct("id", "n", "prefix")).alias("least")).select("least.id", "least.n", "least.prefix", F.md5("least.prefix").alias("key"))
+    sole = written(sole, "class-prefixes")
+    groups = sole.groupBy("n", "key").agg(F.min(F.struct("id", "prefix")).alias("least"), F.count("*").alias("size")).select("least.id", "n", "least.prefix", "key", "size")
+    # of groups with several classes only: which classes they hold
+    held = groups.filter("size > 1").select("n", "key", F.col("id").alias("group"))
+    held = written(sole.select("id", "n", "key").join(held, ["n", "key"]).select("group", F.col("id").alias("class"), "n"), "group-classes")
+    groups = groups.select("id", "n", "prefix")
     postings = written(shared_members(groups), "postings")
 
     central = written(postings.groupBy("member").agg(F.min(F.struct("pos", "id", "n")).alias("c")), "central")
     need = f"-floor(-{percent} * (n + m) / {100 + percent})"
     first = postings.join(central.select("member", F.col("c.id").alias("other"), F.col("c.n").alias("m"), F.col("c.pos").alias("at")), "member")
     first = first.filter(f"id <> other AND {_large_enough(percent)} AND least(pos, at) + least(n - pos, m - at) >= {need}")
-    tried = written(first.select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct(), "pairs")
+    paired = first.select(F.col("id").alias("x"), F.col("other").alias("y"))
+    wider = paired.join(held, paired["x"] == held["group"]).select(F.col("class").alias("x"), "y")
+    inside = held.select(F.col("class").alias("x"), F.col("group").alias("y"))
+    paired = paired.unionByName(wider).unionByName(inside).filter("x <> y")
+    tried = written(paired.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "pairs")
     links = written(verified(tried, docs, id_column, text_column, percent, size), "links")
     parts = connected_components(links, "a", "b")
 
+    # classes in place of groups; those of one group have its whole prefix in common, which the group's id stands for
+    others = postings.join(held.withColumnRenamed("n", "_n"), postings["id"] == held["group"]).filter("class <> id").select("member", F.col("class").alias("id"), "n", "pos")
+    own = held.select(F.xxhash64(F.lit("group"), "group").alias("member"), F.col("class").alias("id"), "n", F.lit(0).alias("pos"))
+    postings = postings.unionByName(others).unionByName(own)
     labelled = written(postings.join(parts.select(F.col("vertex").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id")), "labelled")
     mixed = labelled.groupBy("member").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("member")
     mixed = written(mixed, "mixed")

@@ -41,6 +41,11 @@ def corpus(seed, n=140):
         if rnd.random() < 0.3:
             t = [f"u{rnd.randrange(10**6)}" for _ in range(40)] + passage
         rows.append((i * 3 + 1, " ".join(t).replace("w1", "W1") if rnd.random() < 0.3 else " \n".join(t)))
+    # equal prefixes and sizes, different frequent ends
+    ends = [[f"common{k}" for k in range(j, j + 40)] for j in range(0, 12, 2)]
+    rows += [(2000 + i, " ".join(e)) for i, e in enumerate(ends * 3)]
+    head = [f"rare{k}" for k in range(60)]
+    rows += [(3000 + i, " ".join(head + e[:n])) for i, (e, n) in enumerate((e, n) for e in ends for n in (9, 14))]
     return rows + [(5000, None), (5001, ""), (5002, " \t "), (5003, "only three words"), (5004, "Only THREE words"), (5005, "a " * 3000), (5006, "a a a a a")]
 
 
