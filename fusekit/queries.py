@@ -419,7 +419,7 @@ _VOTE = "(SELECT name, segment, count(*) AS n FROM integrated WHERE segment IS N
 #: Function name -> column, resolver, DuckDB expression over the group.
 FUNCTIONS: dict[str, tuple[str, Callable[[], R.Resolver], str]] = {
     "max": ("balance", R.Max, "max(balance)"), "min": ("balance", R.Min, "min(balance)"), "count": ("segment", R.Count, "count(segment)"),
-    "sum": ("balance", R.Sum, "round(sum(balance), 2)"), "avg": ("balance", R.Avg, "round(avg(balance), 4)"), "median": ("balance", R.Median, "round(quantile_cont(balance, 0.5), 4)"), "stddev": ("balance", R.Stddev, "round(stddev_samp(balance), 4)"),
+    "sum": ("balance", R.Sum, "round(sum(balance), 2)"), "avg": ("balance", R.Avg, "round(avg(balance), 7)"), "median": ("balance", R.Median, "round(quantile_cont(balance, 0.5), 7)"), "stddev": ("balance", R.Stddev, "round(stddev_samp(balance), 4)"),
     "group": ("segment", R.Group, "coalesce(list_sort(list(DISTINCT segment) FILTER (segment IS NOT NULL)), [])"),
     "shortest": ("segment", R.Shortest, "substr(min(lpad(length(segment)::VARCHAR, 6, '0') || segment), 7)"), "longest": ("segment", R.Longest, "substr(min(lpad((9999 - length(segment))::VARCHAR, 6, '0') || segment), 7)"),
     "first": ("segment", R.First, f"arg_min_null(segment, {_ORD})"), "last": ("segment", R.Last, f"arg_max_null(segment, {_ORD})"), "coalesce": ("segment", R.Coalesce, f"arg_min(segment, {_ORD}) FILTER (segment IS NOT NULL)"),
@@ -427,7 +427,7 @@ FUNCTIONS: dict[str, tuple[str, Callable[[], R.Resolver], str]] = {
     "trust": ("segment", lambda: R.Trust(["crm_b", "crm_a"]), f"arg_min(segment, CASE source_id WHEN 'crm_b' THEN 1 ELSE 2 END::VARCHAR || {_ORD}) FILTER (segment IS NOT NULL)"),
     "by_attr": ("segment", lambda: R.ByAttr("balance"), f"(list_sort(list({{'b': balance, 'o': {_ORD}, 'v': segment}}) FILTER (segment IS NOT NULL))[1]).v"),
 }
-_ROUNDED = {"sum": 2, "avg": 4, "median": 4, "stddev": 4}
+_ROUNDED = {"sum": 2, "avg": 7, "median": 7, "stddev": 4}
 
 for _name, (_column, _make, _sql) in FUNCTIONS.items():
 
@@ -672,12 +672,12 @@ _LINE = """rows_ AS (SELECT l_orderkey, l_linenumber, l_quantity, l_extendedpric
 concat_ws(':', cast(l_partkey AS varchar(20)), cast(l_suppkey AS varchar(20)), cast(cast(round(l_extendedprice * 100) AS bigint) AS varchar(20)), cast(cast(round(l_quantity) AS bigint) AS varchar(20)), cast(l_shipdate AS varchar(30))) AS tuple_id FROM {lineitem})"""
 
 
-@query("lineitem_fused", "WITH " + _LINE.format(lineitem="lineitem") + f""" SELECT l_orderkey, l_linenumber, max(l_quantity) AS max_quantity, min(l_extendedprice) AS min_price, count(*) AS reports, round(avg(l_extendedprice), 4) AS avg_price,
+@query("lineitem_fused", "WITH " + _LINE.format(lineitem="lineitem") + f""" SELECT l_orderkey, l_linenumber, max(l_quantity) AS max_quantity, min(l_extendedprice) AS min_price, count(*) AS reports, round(avg(l_extendedprice), 7) AS avg_price,
 list_sort(list(DISTINCT l_linestatus)) AS statuses, arg_min(l_returnflag, {_ORD}) AS flag, max(l_shipdate) AS last_ship FROM rows_ GROUP BY l_orderkey, l_linenumber""")
 def lineitem_fused(spark, sf_dir):
     rows = spark.sql("WITH " + _LINE + " SELECT * FROM rows_", lineitem=table(spark, sf_dir, "lineitem"))
     out = X.fuse(rows, ["l_orderkey", "l_linenumber"], {"max_quantity": ("l_quantity", R.Max()), "min_price": ("l_extendedprice", R.Min()), "reports": ("l_quantity", R.Count()), "avg_price": ("l_extendedprice", R.Avg()), "statuses": ("l_linestatus", R.Group()), "flag": ("l_returnflag", R.Coalesce()), "last_ship": ("l_shipdate", R.Max())}, columns=[], null_keys="group")
-    return out.withColumn("avg_price", F.round("avg_price", 4))
+    return out.withColumn("avg_price", F.round("avg_price", 7))
 
 
 @query("lineitem_joined", "SELECT l_orderkey, l_linenumber, max(l_quantity) AS quantity, any_value(o_orderstatus) AS status FROM lineitem JOIN orders ON o_orderkey = l_orderkey WHERE o_totalprice > 100000 GROUP BY l_orderkey, l_linenumber HAVING max(l_quantity) > 45")
@@ -701,12 +701,12 @@ def catalog_cheapest(spark, sf_dir):
     return X.fuse(rows, "sku", {"title": R.ByAttr("price"), "price": R.Min(), "size_no": R.Coalesce(), "from_x": ("is_x", R.ByAttr("price"))}, columns=[])
 
 
-@query("reports_recent", """SELECT user_id, event_type, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': value}))[1]).v AS value, round(avg(value), 4) AS mean,
+@query("reports_recent", """SELECT user_id, event_type, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': value}))[1]).v AS value, round(avg(value), 7) AS mean,
 list_sort(list(DISTINCT cast(json_extract_string(props, '$.k') AS INT))) AS details FROM events GROUP BY user_id, event_type""")
 def reports_recent(spark, sf_dir):
     rows = table(spark, sf_dir, "events").select("user_id", "event_type", "ts", "value", F.from_json("props", "k int")["k"].alias("k"), F.col("event_id").cast("string").alias("tuple_id"), F.lit("reports").alias("source_id"), F.lit(0).alias("source_ord"))
     out = X.fuse(rows, ["user_id", "event_type"], {"value": R.MostRecent("ts"), "mean": ("value", R.Avg()), "details": ("k", R.Group())}, columns=[])
-    return out.withColumn("mean", F.round("mean", 4))
+    return out.withColumn("mean", F.round("mean", 7))
 
 
 @query("docs_clean", """SELECT md5(text) AS object, (SELECT lang FROM documents x WHERE md5(x.text) = md5(d.text) GROUP BY lang ORDER BY count(*) DESC, lang LIMIT 1) AS lang, list_sort(list(DISTINCT source)) AS sources, max(n_chars) AS n_chars, max(quality) AS quality
@@ -797,6 +797,6 @@ def filter_stats(spark, sf_dir):
     return E.filter_stats(met, config.theta_poss)
 
 
-@query("stream_fused", """SELECT date_trunc('day', ts)::TIMESTAMP AS window_start, user_id, event_type, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': value}))[1]).v AS latest, round(avg(value), 4) AS mean, max(value) AS highest, count(*) AS reports FROM events GROUP BY ALL""")
+@query("stream_fused", """SELECT date_trunc('day', ts)::TIMESTAMP AS window_start, user_id, event_type, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': value}))[1]).v AS latest, round(avg(value), 7) AS mean, max(value) AS highest, count(*) AS reports FROM events GROUP BY ALL""")
 def stream_fused(spark, sf_dir):
     return replay(spark, sf_dir, ["user_id", "event_type"])

@@ -28,7 +28,7 @@ def windowed_fusion(events: DataFrame, by: list[str], window: str = "1 day", sli
     timed = with_event_time(events, delay=delay).dropDuplicatesWithinWatermark(["event_id"])
     frame = F.window("ts", window, slide) if slide else F.window("ts", window)
     latest = F.min_by("value", F.struct(-F.unix_micros("ts"), F.col("event_id").cast("string")))
-    out = timed.groupBy(frame.alias("w"), *by).agg(latest.alias("latest"), F.round(F.avg("value"), 4).alias("mean"), F.max("value").alias("highest"), F.count("*").alias("reports"))
+    out = timed.groupBy(frame.alias("w"), *by).agg(latest.alias("latest"), F.round(F.avg("value"), 7).alias("mean"), F.max("value").alias("highest"), F.count("*").alias("reports"))
     return out.select(F.col("w.start").alias("window_start"), *by, "latest", "mean", "highest", "reports")
 
 
