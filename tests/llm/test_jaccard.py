@@ -57,6 +57,23 @@ def test_brute_force(spark, seed):
     assert got == brute(rows)
 
 
+def test_groups_of_several_classes(spark, monkeypatch):
+    """Equal prefixes and sizes, different frequent members behind."""
+    hot, sizes = [f"h{k}" for k in range(300)], []
+    rows = [(3000 + i, " ".join(hot[0:30]) + f" y{i}") for i in range(80)] + [(3200 + i, f"x{i} " + " ".join(hot[80:140])) for i in range(80)]
+    rows += [(4000 + t, " ".join(hot[t : 100 + t])) for t in range(0, 30, 3)]
+    real = j.written
+
+    def watch(df, name):
+        out = real(df, name)
+        sizes.extend([out.count()] if name == "group-classes" else [])
+        return out
+
+    monkeypatch.setattr(j, "written", watch)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert sorted(map(tuple, j.near_duplicates(df).collect())) == brute(rows) and sizes[0] > 1
+
+
 def test_rows_that_share_an_id_and_no_rows(spark):
     rows = [(1, "a b c d e f"), (1, "a b c d e f"), (1, "q r s t u v"), (2, "q r s t u v"), (3, "z z z z z z z")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
