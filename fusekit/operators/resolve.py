@@ -165,16 +165,19 @@ def ByAttr(by: str, pick: str = "min") -> Resolver:
 
 def Trust(sources: list[str]) -> Resolver:
     """The value of the first source in the list that gives one; others follow in table order."""
-    rank = F.coalesce(F.array_position(F.array(*map(F.lit, sources)), F.col(SOURCE)), F.lit(0))
-    place = F.when(rank > 0, rank).otherwise(len(sources) + 1)
-    return Resolver("trust", lambda c, o, k: _by(F.min_by, c, F.struct(place, o), F.lit(True)), Props(order_insensitive=False))
+
+    def build(c, o, k):
+        rank = F.coalesce(F.array_position(F.array(*map(F.lit, sources)), F.col(SOURCE)), F.lit(0))
+        return _by(F.min_by, c, F.struct(F.when(rank > 0, rank).otherwise(len(sources) + 1), o), F.lit(True))
+
+    return Resolver("trust", build, Props(order_insensitive=False))
 
 
 def WeightedVote(weights: dict[str, float]) -> Resolver:
     """The value with the largest sum of its sources' weights; ties go to the lowest value."""
-    weight = F.coalesce(F.create_map(*[F.lit(x) for kv in weights.items() for x in kv])[F.col(SOURCE)], F.lit(0.0))
 
     def build(c, o, k):
+        weight = F.coalesce(F.create_map(*[F.lit(x) for kv in weights.items() for x in kv])[F.col(SOURCE)], F.lit(0.0))
         taken = k & F.col(c).isNotNull()
         rows = F.collect_list(F.when(taken, F.struct(F.col(c).alias("v"), weight.alias("w"))))
         kinds = F.array_distinct(F.transform(rows, lambda r: r["v"]))
