@@ -622,7 +622,7 @@ def view_join_naive(spark, sf_dir):
 @query("view_join_pushed", _VIEW)
 def view_join_pushed(spark, sf_dir):
     frames = _frames(spark, sf_dir)
-    return A.lower(A.choose(view_plan(), A.Stats.measure(frames)), frames).select("name", "balance", "street", "land")
+    return A.lower(A.choose(view_plan(), A.Stats.measure(frames, columns=A.decisive_columns(view_plan()))), frames).select("name", "balance", "street", "land")
 
 
 @query("sel_push_max", with_ctes("integrated", "SELECT name, max(balance) AS balance FROM integrated GROUP BY name HAVING max(balance) > 9000"))

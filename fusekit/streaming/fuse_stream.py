@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming.state import GroupState
 from pyspark.sql.types import StructType
 
 from fusekit.session import scratch_path
@@ -38,28 +38,21 @@ def sessions(events: DataFrame, by: list[str], gap: str = "1 hour", delay: str =
     return out.select(F.col("w.start").alias("session_start"), F.col("w.end").alias("session_end"), *by, "reports", "highest")
 
 
-class LatestReport(StatefulProcessor):
+def _latest(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
     """State of one object: its latest report (time, tie-break, value) and the number of reports so far."""
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("latest", "ts long, tie string, value double, reports long")
-
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        best = tuple(self.state.get()) if self.state.exists() else None
-        for batch in rows:
-            for t, i, v in zip(batch["ts"].astype("datetime64[us]").astype("int64"), batch["event_id"], batch["value"]):
-                n = (best[3] if best else 0) + 1
-                best = (int(t), str(i), float(v), n) if best is None or (-int(t), str(i)) < (-best[0], best[1]) else (*best[:3], n)
-        self.state.update(best)
-        yield pd.DataFrame([(*key, best[2], best[3])], columns=["user_id", "event_type", "latest", "reports"])
-
-    def close(self) -> None:
-        pass
+    best = state.get if state.exists else None
+    for batch in batches:
+        for t, i, v in zip(batch["ts"].astype("datetime64[us]").astype("int64"), batch["event_id"], batch["value"]):
+            n = (best[3] if best else 0) + 1
+            best = (int(t), str(i), float(v), n) if best is None or (-int(t), str(i)) < (-best[0], best[1]) else (*best[:3], n)
+    state.update(best)
+    yield pd.DataFrame([(*key, best[2], best[3])], columns=["user_id", "event_type", "latest", "reports"])
 
 
 def latest_reports(events: DataFrame) -> DataFrame:
-    """Update mode: an object's row again whenever a report changes it."""
-    return events.groupBy("user_id", "event_type").transformWithStateInPandas(LatestReport(), "user_id long, event_type string, latest double, reports long", "Update", "none")
+    """Update mode: an object's row again whenever reports of it arrive; a few numbers of state for each object."""
+    out, state = "user_id long, event_type string, latest double, reports long", "ts long, tie string, value double, reports long"
+    return events.groupBy("user_id", "event_type").applyInPandasWithState(_latest, out, state, "update", "NoTimeout")
 
 
 def run_to_end(spark: SparkSession, stream: DataFrame, name: str, mode: str = "append") -> DataFrame:

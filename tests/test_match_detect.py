@@ -132,12 +132,3 @@ def test_sources_in_every_format(spark, sf_dir, tmp_path, format):
     got = catalog.frame("shop").select(*[F.col(c).cast(part.schema[c].dataType) for c in part.columns])
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, part.collect()))
     assert catalog.verify_clean("shop") and catalog.describe().count() == 1
-
-
-def test_stream_state_equals_batch(spark, sf_dir):
-    from fusekit.streaming import fuse_stream as S
-
-    try:
-        import google.protobuf  # noqa: F401
-    except ImportError:
-        pytest.skip("transformWithState needs protobuf")
