@@ -210,7 +210,7 @@ def kept_rows(docs: DataFrame, rule: RepetitionRule = RULE) -> DataFrame:
 
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return judge_texts(table(spark, sf_dir, "documents"))
+    return judge_texts(table(spark, sf_dir, "documents")).drop("n_covered_words", "longest_repeat")
 
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"

@@ -48,4 +48,4 @@ def test_edges(spark):
 
 
 def test_oracle(spark, sf_dir):
-    assert_equal(q.op10_quality(spark, sf_dir).drop("n_covered_words", "longest_repeat"), sf_dir, q.ORACLE)
+    assert_equal(q.op10_quality(spark, sf_dir), sf_dir, q.ORACLE)
