@@ -259,20 +259,31 @@ def pair_similarity(pairs: DataFrame, kinds: dict[str, T.DataType], config: Conf
     return pairs.withColumn("sim", F.round(F.when(total > 0, _sum(top) / total).otherwise(0.0), 6))
 
 
-_CLASSES = 16
+_CLASSES, _LEVELS = 16, 4
 
 
 def signature(column: str) -> Column:
-    """Counts of a text's characters in 16 classes: two texts differ by at least half the difference of these."""
+    """A text's characters in 16 classes, counted up to 4, as runs of bits: two texts are at least half as many
+    edits apart as these differ in bits."""
     text = F.col(column).cast("string")
     chars = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text), F.lit(1))), lambda i: F.pmod(F.ascii(F.substr(text, i, F.lit(1))), F.lit(_CLASSES)))
-    return F.when(text.isNotNull(), F.transform(F.sequence(F.lit(0), F.lit(_CLASSES - 1)), lambda k: F.size(F.filter(chars, lambda c: c == k)).cast("byte")))
+    # a function of two arguments would get the place as its second one, so k is bound from outside
+    of_class = lambda k: F.filter(chars, lambda c: (c == k) & (F.length(text) > 0))
+    counts = [F.least(F.size(of_class(k)), F.lit(_LEVELS)) for k in range(_CLASSES)]
+    bits = [F.shiftleft(F.element_at(F.array(*[F.lit((1 << n) - 1).cast("long") for n in range(_LEVELS + 1)]), n + 1), _LEVELS * k) for k, n in enumerate(counts)]
+    return F.when(text.isNotNull(), reduce(lambda x, y: x.bitwiseOR(y), bits))
 
 
 def with_signatures(rows: DataFrame, config: Config) -> DataFrame:
+    """What the bound needs of each row, so that a pair costs no more than a few operations on numbers."""
     for a in config.single:
         if isinstance(rows.schema[a.name].dataType, T.StringType):
             rows = rows.withColumn(f"{a.name}__g", signature(a.name)).withColumn(f"{a.name}__n", F.length(a.name))
+    for a in config.sets:
+        w = F.col(f"{a.name}__w")
+        rows = rows.withColumn(f"{a.name}__t", F.aggregate(w, F.lit(0.0), lambda p, q: p + q)).withColumn(f"{a.name}__lo", F.array_min(w)).withColumn(f"{a.name}__hi", F.array_max(w))
+        longest = F.array_max(F.transform(a.name, F.length)) if isinstance(rows.schema[a.name].dataType.elementType, T.StringType) else F.lit(None).cast("int")
+        rows = rows.withColumn(f"{a.name}__m", longest)
     return rows
 
 
@@ -280,14 +291,15 @@ def filter_bound(kinds: dict[str, T.DataType], config: Config) -> Column:
     """An upper bound of ``sim`` from lengths, character counts and exact numbers: no edit distance is computed.
 
     The denominator doesn't depend on which attributes are similar, so replacing each similarity by one
-    that is no less can only raise the quotient. Sets may be wholly similar.
+    that is no less can only raise the quotient. A set's similar weight is taken as the most, its contradictory
+    weight as the least that it can be: x / (x + c) rises with x and falls with c.
     """
     top, bottom = [], []
     for a in config.single:
         w = _weight(a)
         if isinstance(kinds[a.name], T.StringType):
             n, m = F.col(f"l_{a.name}__n"), F.col(f"r_{a.name}__n")
-            apart = F.aggregate(F.zip_with(f"l_{a.name}__g", f"r_{a.name}__g", lambda x, y: F.abs(x.cast("int") - y.cast("int"))), F.lit(0), lambda s, x: s + x)
+            apart = F.bit_count(F.col(f"l_{a.name}__g").bitwiseXOR(F.col(f"r_{a.name}__g")))
             least = F.greatest(F.abs(n - m), F.ceil(apart / 2))
             best = F.when(F.greatest(n, m) == 0, 1.0).otherwise(1 - least / F.greatest(n, m))
         else:
@@ -295,10 +307,19 @@ def filter_bound(kinds: dict[str, T.DataType], config: Config) -> Column:
         top.append(F.when(_both(a) & (best >= a.tau), w * best).otherwise(0.0))
         bottom.append(w)
     for a in config.sets:
-        both = _both(a) & (F.size(f"l_{a.name}") > 0) & (F.size(f"r_{a.name}") > 0)
-        most = F.least(*[F.aggregate(F.col(f"{s}_{a.name}__w"), F.lit(0.0), lambda x, y: x + y) for s in "lr"])
+        x, y = F.col(f"l_{a.name}"), F.col(f"r_{a.name}")
+        both = _both(a) & (F.size(x) > 0) & (F.size(y) > 0)
+        most = F.least(f"l_{a.name}__t", f"r_{a.name}__t")
+        against = F.lit(0.0)
+        if isinstance(kinds[a.name].elementType, T.StringType) and a.tau < 1:
+            # short values are similar only if equal: no more pairs than common values, the rest contradict
+            short = F.greatest(f"l_{a.name}__m", f"r_{a.name}__m") * (1 - a.tau) < 1
+            common = F.size(F.array_intersect(x, y))
+            rest = F.least(F.size(x), F.size(y)) - common
+            against = F.when(short, rest * F.least(f"l_{a.name}__lo", f"r_{a.name}__lo")).otherwise(0.0)
+            most = F.when(short, F.least(most, common * F.least(f"l_{a.name}__hi", f"r_{a.name}__hi"))).otherwise(most)
         top.append(F.when(both, most).otherwise(0.0))
-        bottom.append(F.when(both, most).otherwise(0.0))
+        bottom.append(F.when(both, most + against).otherwise(0.0))
     total = _sum(bottom)
     # rounding of sim may raise it by half a millionth
     return F.when(total > 0, _sum(top) / total + 1e-6).otherwise(0.0)
@@ -394,7 +415,8 @@ def sorted_neighborhood(rows: DataFrame, key: Column | str, window: int = 5) ->
 def lsh_pairs(rows: DataFrame, text: str, bands: int = 16, rows_a_band: int = 4, shingle: int = 3) -> DataFrame:
     """Pairs that share a band of minimum hashes of a long text's character runs. It may lose some."""
     runs = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - shingle + 1, F.lit(1))), lambda i: F.substr(F.col(text), i, F.lit(shingle)))
-    hashes = [F.array_min(F.transform(runs, lambda x, k=k: F.xxhash64(x, F.lit(k)))) for k in range(bands * rows_a_band)]
+    least = lambda k: F.array_min(F.transform(runs, lambda x: F.xxhash64(x, F.lit(k))))
+    hashes = [least(k) for k in range(bands * rows_a_band)]
     cells = F.array(*[F.struct(F.lit(b).alias("band"), F.xxhash64(*hashes[b * rows_a_band : (b + 1) * rows_a_band]).alias("h")) for b in range(bands)])
     keyed = rows.filter(F.col(text).isNotNull()).select(TUPLE, F.explode(cells).alias("x")).select(TUPLE, "x.*")
     return keyed.select(F.col(TUPLE).alias("id1"), "band", "h").join(keyed.select(F.col(TUPLE).alias("id2"), "band", "h"), ["band", "h"]).filter("id1 < id2").select("id1", "id2").distinct()
@@ -423,8 +445,7 @@ def compare(rows: DataFrame, config: Config, mode: str = "blocked", idf_mode: st
     if mode == "lsh":
         return pair_similarity(with_rows(lsh_pairs(ready, **options), ready, config), kinds, config).select("id1", "id2", "sim")
     signed = with_signatures(ready, config)
-    light = [c for a in config.single if isinstance(kinds[a.name], T.StringType) for c in (f"{a.name}__g", f"{a.name}__n")]
-    wide = [c for a in config.attributes for c in (a.name, f"{a.name}__w")] + light
+    wide = [c for c in signed.columns if c.split("__")[0] in kinds]
     left = signed.select(F.col(TUPLE).alias("id1"), *[F.col(c).alias(f"l_{c}") for c in wide])
     right = signed.select(F.col(TUPLE).alias("id2"), *[F.col(c).alias(f"r_{c}") for c in wide])
     if mode == "filtered":

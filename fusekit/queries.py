@@ -359,7 +359,7 @@ def uniform_linkage(spark, sf_dir):
 @query("lsh_documents")
 def lsh_documents(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("string").alias("tuple_id"), F.substring("text", 1, 300).alias("head"))
-    return D.lsh_pairs(docs, "head", bands=4, rows_a_band=2)
+    return D.lsh_pairs(docs, "head", bands=8, rows_a_band=4)
 
 
 _CLOSURE = """, e AS (SELECT id1 AS a, id2 AS b FROM sims WHERE sim > 0.6), u AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
@@ -402,13 +402,13 @@ def crm_with_children(spark, sf_dir, blank_names: bool = True) -> DataFrame:
     rows = crm(spark, sf_dir)
     if blank_names:
         rows = rows.withColumn("name", F.when((F.col("source_id") == "crm_b") & (F.col("ref") % 3 == 0), None).otherwise(F.col("name")))
-    a = source(spark, sf_dir, "a_orders").select(F.concat(F.lit("crm_a:"), F.col("a_ref").cast("string")).alias("parent"), F.col("placed_on").cast("date").cast("string").alias("day"), F.col("amount"))
-    b = source(spark, sf_dir, "b_purchases").select(F.concat(F.lit("crm_b:"), F.col("client_ref").cast("string")).alias("parent"), F.col("bought").cast("date").cast("string").alias("day"), F.col("total").alias("amount"))
+    a = source(spark, sf_dir, "a_orders").select(F.concat(F.lit("crm_a:"), F.col("a_ref").cast("string")).alias("parent"), F.col("placed_on").cast("date").cast("string").alias("day"), F.col("amount").cast("decimal(18,2)").cast("string").alias("amount"))
+    b = source(spark, sf_dir, "b_purchases").select(F.concat(F.lit("crm_b:"), F.col("client_ref").cast("string")).alias("parent"), F.col("bought").cast("date").cast("string").alias("day"), F.col("total").cast("decimal(18,2)").cast("string").alias("amount"))
     return D.child_descriptions(rows, a.unionByName(b), "tuple_id", "parent", {"days": "day", "amounts": "amount"}, max_values=30)
 
 
 def children_config(children: bool) -> D.Config:
-    extra = (D.Attribute("days", 0.999, True), D.Attribute("amounts", 0.999, True)) if children else ()
+    extra = (D.Attribute("days", 0.99, True), D.Attribute("amounts", 0.99, True)) if children else ()
     return D.Config((*D.CRM.attributes, *extra))
 
 

@@ -81,7 +81,7 @@ def test_missing_is_neutral_and_contradiction_is_not(spark):
 
 
 def test_bound_is_no_less_than_the_similarity(spark, sf_dir):
-    rows = q.crm(spark, sf_dir).limit(120)
+    rows = q.crm(spark, sf_dir).filter("ref % 1000000 < 90")
     kinds = {a.name: rows.schema[a.name].dataType for a in D.CRM.attributes}
     ready = D.with_signatures(D.weighted(rows, D.CRM), D.CRM).cache()
     wide = [c for c in ready.columns if c.split("__")[0] in kinds]
@@ -90,6 +90,13 @@ def test_bound_is_no_less_than_the_similarity(spark, sf_dir):
     assert both.filter("bound < sim").count() == 0 and both.filter("bound < 0.5").count() > 0
 
 
+def test_bound_with_sets(spark, sf_dir):
+    rows = q.crm_with_children(spark, sf_dir).filter("ref % 1000000 < 50")
+    config = q.children_config(True)
+    every = {(r.id1, r.id2): r.sim for r in D.compare(rows, config, "all").collect() if r.sim >= 0.5}
+    assert every and every == {(r.id1, r.id2): r.sim for r in D.compare(rows, config, "filtered").collect() if r.sim >= 0.5}
+
+
 def test_sets():
     assert D.set_terms(["a", "b"], [1.0, 2.0], ["b", "c"], [3.0, 1.5], 0.8, False) == (2.0, 3.0)
     assert D.set_terms([], [], ["a"], [1.0], 0.8, False) == (0.0, 0.0)
