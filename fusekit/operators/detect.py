@@ -12,6 +12,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -412,14 +413,46 @@ def sorted_neighborhood(rows: DataFrame, key: Column | str, window: int = 5) ->
     return met.distinct()
 
 
-def lsh_pairs(rows: DataFrame, text: str, bands: int = 16, rows_a_band: int = 4, shingle: int = 3) -> DataFrame:
-    """Pairs that share a band of minimum hashes of a long text's character runs. It may lose some."""
-    runs = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - shingle + 1, F.lit(1))), lambda i: F.substr(F.col(text), i, F.lit(shingle)))
-    least = lambda k: F.array_min(F.transform(runs, lambda x: F.xxhash64(x, F.lit(k))))
-    hashes = [least(k) for k in range(bands * rows_a_band)]
-    cells = F.array(*[F.struct(F.lit(b).alias("band"), F.xxhash64(*hashes[b * rows_a_band : (b + 1) * rows_a_band]).alias("h")) for b in range(bands)])
-    keyed = rows.filter(F.col(text).isNotNull()).select(TUPLE, F.explode(cells).alias("x")).select(TUPLE, "x.*")
-    return keyed.select(F.col(TUPLE).alias("id1"), "band", "h").join(keyed.select(F.col(TUPLE).alias("id2"), "band", "h"), ["band", "h"]).filter("id1 < id2").select("id1", "id2").distinct()
+_LSH_STEP = 1 << 18
+
+
+def least_hashes(text: str, many: int, shingle: int) -> np.ndarray:
+    """The least of each of ``many`` hashes over all runs of ``shingle`` characters; a shorter text is one run."""
+    codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64) + np.uint64(1)
+    if len(codes) < shingle:
+        codes = np.concatenate([codes, np.zeros(shingle - len(codes), np.uint64)])
+    factors = np.random.default_rng(7).integers(1 << 62, 1 << 63, many, dtype=np.uint64) | np.uint64(1)
+    out = np.full(many, np.iinfo(np.uint64).max, dtype=np.uint64)
+    for a in range(0, len(codes) - shingle + 1, _LSH_STEP):
+        part = codes[a : a + _LSH_STEP + shingle - 1]
+        h = np.zeros(len(part) - shingle + 1, dtype=np.uint64)
+        for i in range(shingle):
+            h = h * np.uint64(0x9E3779B97F4A7C15) + part[i : i + len(h)]
+        h ^= h >> np.uint64(31)
+        h *= np.uint64(0xBF58476D1CE4E5B9)
+        h ^= h >> np.uint64(29)
+        for k in range(many):
+            out[k] = min(out[k], (h * factors[k]).min())
+    return out.view(np.int64)
+
+
+def lsh_pairs(rows: DataFrame, text: str, bands: int = 16, rows_a_band: int = 4, shingle: int = 3, to_least: bool = False) -> DataFrame:
+    """Pairs that share a band of minimum hashes of a long text's character runs. It may lose some.
+
+    With ``to_least`` a bucket's least id is paired with each other one: pairs grow with the rows, and their
+    connected components are those of all pairs.
+    """
+
+    @F.pandas_udf("array<long>")
+    def least(texts: pd.Series) -> pd.Series:
+        return texts.map(lambda t: least_hashes(t, bands * rows_a_band, shingle))
+
+    hashed = rows.filter(F.col(text).isNotNull()).select(TUPLE, least(F.col(text)).alias("m"))
+    hashed = written(hashed, "least")
+    cells = F.array(*[F.struct(F.lit(b).alias("band"), F.xxhash64(*[F.col("m")[i] for i in range(b * rows_a_band, (b + 1) * rows_a_band)]).alias("h")) for b in range(bands)])
+    keyed = hashed.select(TUPLE, F.explode(cells).alias("x")).select(TUPLE, "x.*")
+    first = keyed.groupBy("band", "h").agg(F.min(TUPLE).alias("id1")) if to_least else keyed.select(F.col(TUPLE).alias("id1"), "band", "h")
+    return first.join(keyed.select(F.col(TUPLE).alias("id2"), "band", "h"), ["band", "h"]).filter("id1 < id2").select("id1", "id2").distinct()
 
 
 def with_rows(pairs: DataFrame, rows: DataFrame, config: Config) -> DataFrame:

@@ -358,8 +358,9 @@ def uniform_linkage(spark, sf_dir):
 
 @query("lsh_documents")
 def lsh_documents(spark, sf_dir):
-    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("string").alias("tuple_id"), F.substring("text", 1, 300).alias("head"))
-    return D.lsh_pairs(docs, "head", bands=8, rows_a_band=4)
+    """Candidates by whole texts: the least id of each bucket with each of its others."""
+    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("string").alias("tuple_id"), "text")
+    return D.lsh_pairs(docs, "text", bands=8, rows_a_band=4, shingle=24, to_least=True)
 
 
 _CLOSURE = """, e AS (SELECT id1 AS a, id2 AS b FROM sims WHERE sim > 0.6), u AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),

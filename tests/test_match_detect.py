@@ -139,3 +139,17 @@ def test_sources_in_every_format(spark, sf_dir, tmp_path, format):
     got = catalog.frame("shop").select(*[F.col(c).cast(part.schema[c].dataType) for c in part.columns])
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, part.collect()))
     assert catalog.verify_clean("shop") and catalog.describe().count() == 1
+
+
+def test_lsh_reads_whole_texts(spark, tmp_path):
+    r = random.Random(4)
+    fresh = lambda n: " ".join(f"w{r.randrange(10**6)}" for _ in range(n))
+    head, body = fresh(60), fresh(600)
+    rows = [(1, fresh(60) + " " + body), (2, fresh(60) + " " + body), (3, head + " " + fresh(600)), (4, head + " " + fresh(600)), (5, "short"), (6, "short"), (7, None), (8, ""), *((i, "copy " * 200) for i in range(20, 30))]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {(int(a), int(b)) for a, b in q.lsh_documents(spark, str(tmp_path)).collect()}
+    assert got == {(1, 2), (5, 6), *((20, i) for i in range(21, 30))}
+    a = D.least_hashes("x" * 30 + body * 60, 8, 24)
+    step, D._LSH_STEP = D._LSH_STEP, 1000
+    assert (D.least_hashes("x" * 30 + body * 60, 8, 24) == a).all()
+    D._LSH_STEP = step
