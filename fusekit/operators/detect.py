@@ -87,14 +87,9 @@ def with_descriptions(chosen: list[str], add: list[str] = (), drop: list[str] =
     return [*(c for c in chosen if c not in drop), *(c for c in add if c not in chosen)]
 
 
-def child_descriptions(parents: DataFrame, children: DataFrame, parent_ref: str, child_ref: str, attributes: dict[str, str], max_values: int | None = None) -> DataFrame:
+def child_descriptions(parents: DataFrame, children: DataFrame, parent_ref: str, child_ref: str, attributes: dict[str, str]) -> DataFrame:
     """Sets of the children's values as attributes of the parents: ``attributes`` maps new names to columns."""
-
-    def values(c: str) -> Column:
-        found = F.array_sort(F.collect_set(c))
-        return F.slice(found, 1, max_values) if max_values else found
-
-    sets = children.groupBy(F.col(child_ref).alias("_ref")).agg(*[values(c).alias(name) for name, c in attributes.items()])
+    sets = children.groupBy(F.col(child_ref).alias("_ref")).agg(*[F.array_sort(F.collect_set(c)).alias(name) for name, c in attributes.items()])
     return parents.join(sets, F.col(parent_ref) == F.col("_ref"), "left").drop("_ref")
 
 
@@ -205,9 +200,14 @@ def _set_udf(tau: float, number: bool):
 def set_terms(x, wx, y, wy, tau: float, number: bool) -> tuple[float, float]:
     if x is None or y is None or not len(x) or not len(y):
         return 0.0, 0.0
-    near = []
+    near, rest = [], list(enumerate(y))
+    if not number and (1 - tau) * max(map(len, [*x, *y])) < 1:  # only equal values are near: no need to meet all
+        places: dict[str, list[int]] = {}
+        for j, q in rest:
+            places.setdefault(q, []).append(j)
+        near, rest = [(-1.0, min(wx[i], wy[j]), i, j) for i, p in enumerate(x) for j in places.get(p, ())], []
     for i, p in enumerate(x):
-        for j, q in enumerate(y):
+        for j, q in rest:
             if p == q:
                 s = 1.0
             elif not number and abs(len(p) - len(q)) > (1 - tau) * max(len(p), len(q)) or not number and (1 - tau) * max(len(p), len(q)) < 1:

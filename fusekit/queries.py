@@ -405,7 +405,7 @@ def crm_with_children(spark, sf_dir, blank_names: bool = True) -> DataFrame:
         rows = rows.withColumn("name", F.when((F.col("source_id") == "crm_b") & (F.col("ref") % 3 == 0), None).otherwise(F.col("name")))
     a = source(spark, sf_dir, "a_orders").select(F.concat(F.lit("crm_a:"), F.col("a_ref").cast("string")).alias("parent"), F.col("placed_on").cast("date").cast("string").alias("day"), F.col("amount").cast("decimal(18,2)").cast("string").alias("amount"))
     b = source(spark, sf_dir, "b_purchases").select(F.concat(F.lit("crm_b:"), F.col("client_ref").cast("string")).alias("parent"), F.col("bought").cast("date").cast("string").alias("day"), F.col("total").cast("decimal(18,2)").cast("string").alias("amount"))
-    return D.child_descriptions(rows, a.unionByName(b), "tuple_id", "parent", {"days": "day", "amounts": "amount"}, max_values=30)
+    return D.child_descriptions(rows, a.unionByName(b), "tuple_id", "parent", {"days": "day", "amounts": "amount"})
 
 
 def children_config(children: bool) -> D.Config:

@@ -153,3 +153,28 @@ def test_lsh_reads_whole_texts(spark, tmp_path):
     step, D._LSH_STEP = D._LSH_STEP, 1000
     assert (D.least_hashes("x" * 30 + body * 60, 8, 24) == a).all()
     D._LSH_STEP = step
+
+
+def test_all_children_are_compared(spark, monkeypatch):
+    """Each source lacks other orders of one customer; the first 30 of both hardly agree."""
+    days = [f"20{20 + i // 12}-{i % 12 + 1:02d}-01" for i in range(70)]
+    tables = {
+        "integrated": spark.createDataFrame([("crm_a:1", "crm_a", 1, "n"), ("crm_b:1", "crm_b", 1, "n")], "tuple_id string, source_id string, ref long, name string"),
+        "a_orders": spark.createDataFrame([(1, d, float(i)) for i, d in enumerate(days) if i % 2 or i >= 40], "a_ref long, placed_on string, amount double"),
+        "b_purchases": spark.createDataFrame([(1, d, float(i)) for i, d in enumerate(days) if i % 2 == 0 or i >= 40], "client_ref long, bought string, total double"),
+    }
+    monkeypatch.setattr(q, "source", lambda spark, sf_dir, name: tables[name])
+    got = {r.tuple_id: r for r in q.crm_with_children(spark, "").collect()}
+    a, b = got["crm_a:1"], got["crm_b:1"]
+    assert a.days == [d for i, d in enumerate(days) if i % 2 or i >= 40] and b.days == [d for i, d in enumerate(days) if i % 2 == 0 or i >= 40]
+    assert len(a.amounts) == len(b.amounts) == 50
+    assert D.set_terms(a.days, [1.0] * 50, b.days, [1.0] * 50, 0.99, False) == (30.0, 50.0)
+
+
+def test_equal_values_meet_as_all_do():
+    r = random.Random(8)
+    for _ in range(300):
+        x, y = ([r.choice("abcdefgh") * r.randint(1, 3) for _ in range(r.randint(1, 9))] for _ in range(2))
+        wx, wy = ([r.random() for _ in v] for v in (x, y))
+        want = D.set_terms([*x, "z" * 150], [*wx, 0.0], [*y, "v" * 150], [*wy, 0.0], 0.99, False)
+        assert D.set_terms(x, wx, y, wy, 0.99, False)[0] == pytest.approx(want[0])
