@@ -13,6 +13,7 @@ from pyspark.sql.window import Window
 
 from fusekit.functions.similarity import edit_similarity, jaro_winkler
 from fusekit.operators.transform import Correspondence
+from fusekit.session import written
 from fusekit.sources.catalog import SourceCatalog
 
 _SPLIT = r"[^\p{L}\p{N}.]+"
@@ -65,30 +66,44 @@ def default_max_df(n_docs: int) -> int:
 def seed_candidates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 10, max_df: int | None = None, cols_a=None, cols_b=None, overfetch: int = 50, sample_tokens: float = 1.0) -> DataFrame:
     """The most similar cross-source pairs (id_a, id_b, score), best first.
 
-    Candidates share a token that is rare enough (``max_df``); the best of them by these tokens are scored
-    again by all. ``sample_tokens`` keeps that share of the rare tokens, by their hash: both records of a
-    duplicate keep the same ones, which a sample of records would not.
+    Candidates share a token that is rare enough (``max_df``, raised while there are fewer than ``k``). The
+    best of them by these tokens are scored by all tokens; every candidate whose bound (the rare tokens'
+    part plus the product of both other parts' lengths) reaches the k-th of these scores is scored too, so
+    the first ``k`` rows are the best of all candidates. ``sample_tokens`` keeps that share of the rare
+    tokens, by their hash: both records of a duplicate keep the same ones, which a sample of records would not.
     """
     n = a.count() + b.count()
     max_df = max_df or default_max_df(n)
     ta, tb = tokens(a, id_a, cols_a), tokens(b, id_b, cols_b)
     df = document_frequency(ta, tb)
     wa, wb = tfidf(ta, df, n), tfidf(tb, df, n)
-    rare = F.col("df") <= max_df
-    if sample_tokens < 1:
-        rare = rare & (F.pmod(F.xxhash64("token"), F.lit(1 << 20)) < int(sample_tokens * (1 << 20)))
-    left = wa.filter(rare).select(F.col("tuple_id").alias("id_a"), "token", F.col("w").alias("x"))
-    right = wb.filter(rare).select(F.col("tuple_id").alias("id_b"), "token", F.col("w").alias("y"))
-    partial = left.join(right, "token").groupBy("id_a", "id_b").agg(F.round(F.sum(F.col("x") * F.col("y")), 6).alias("p"))
-    best = partial.orderBy(F.desc("p"), "id_a", "id_b").limit(max(1000, overfetch * k))
-    full_a = best.join(wa.select(F.col("tuple_id").alias("id_a"), "token", F.col("w").alias("x")), "id_a")
-    both = full_a.join(wb.select(F.col("tuple_id").alias("id_b"), "token", F.col("w").alias("y")), ["id_b", "token"])
-    return both.groupBy("id_a", "id_b").agg(F.round(F.sum(F.col("x") * F.col("y")), 6).alias("score")).orderBy(F.desc("score"), "id_a", "id_b")
+    sampled = F.lit(True) if sample_tokens >= 1 else F.pmod(F.xxhash64("token"), F.lit(1 << 20)) < int(sample_tokens * (1 << 20))
+
+    def scored(pairs: DataFrame) -> DataFrame:
+        full_a = pairs.select("id_a", "id_b").join(wa.select(F.col("tuple_id").alias("id_a"), "token", F.col("w").alias("x")), "id_a")
+        both = full_a.join(wb.select(F.col("tuple_id").alias("id_b"), "token", F.col("w").alias("y")), ["id_b", "token"])
+        return both.groupBy("id_a", "id_b").agg(F.round(F.sum(F.col("x") * F.col("y")), 6).alias("score")).orderBy(F.desc("score"), "id_a", "id_b")
+
+    def side(t: DataFrame, name: str, w: str, keep: Column) -> DataFrame:
+        rest = t.groupBy("tuple_id").agg(F.sqrt(F.sum(F.when(~keep, F.col("w") * F.col("w")).otherwise(0.0))).alias(f"{w}_rest"))
+        return t.filter(keep).join(rest, "tuple_id").select(F.col("tuple_id").alias(name), "token", F.col("w").alias(w), f"{w}_rest")
+
+    while True:
+        keep = (F.col("df") <= max_df) & sampled
+        met = side(wa, "id_a", "x", keep).join(side(wb, "id_b", "y", keep), "token")
+        partial = met.groupBy("id_a", "id_b").agg(F.sum(F.col("x") * F.col("y")).alias("p"), F.first(F.col("x_rest") * F.col("y_rest")).alias("rest"))
+        partial = written(partial, "partial")
+        top = scored(partial.orderBy(F.desc("p"), "id_a", "id_b").limit(max(1000, overfetch * k))).limit(k).select("score").collect()  # k rows
+        if len(top) == k or max_df >= 2 * n:
+            break
+        max_df *= 10
+    return scored(partial.filter(F.col("p") + F.col("rest") >= top[-1].score - 1e-5) if len(top) == k else partial)
 
 
 def seed_duplicates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 10, one_to_one: bool = True, **options) -> DataFrame:
     """(id_a, id_b, score, rank) of the k best pairs; with ``one_to_one`` no record is used twice."""
-    top = seed_candidates(a, b, id_a, id_b, k, **options).limit(20 * k if one_to_one else k).collect()  # few by construction
+    wanted = 20 * k if one_to_one else k
+    top = seed_candidates(a, b, id_a, id_b, wanted, **options).limit(wanted).collect()  # few by construction
     used_a, used_b, out = set(), set(), []
     for r in top:
         if one_to_one and (r.id_a in used_a or r.id_b in used_b):

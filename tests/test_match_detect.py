@@ -178,3 +178,15 @@ def test_equal_values_meet_as_all_do():
         wx, wy = ([r.random() for _ in v] for v in (x, y))
         want = D.set_terms([*x, "z" * 150], [*wx, 0.0], [*y, "v" * 150], [*wy, 0.0], 0.99, False)
         assert D.set_terms(x, wx, y, wy, 0.99, False)[0] == pytest.approx(want[0])
+
+
+def test_seeds_are_the_best_by_all_tokens(spark):
+    """The best pairs share few rare tokens and many frequent ones; without rare tokens the cap is raised."""
+    common = " ".join(f"c{j}" for j in range(400))
+    a = [(i, f"r{i} {common}") for i in range(60)] + [(100 + i, f"s d{i % 5}") for i in range(40)]
+    b = [(i, f"r{i} {common}") for i in range(60)] + [(100 + i, f"s e{i % 5}") for i in range(40)]
+    x, y = (spark.createDataFrame(v, "id long, text string") for v in (a, b))
+    got = M.seed_candidates(x, y, "id", "id", 5, max_df=100, overfetch=0).limit(5).collect()
+    assert [(r.id_a, r.id_b, r.score) for r in got] == [(i, i, 1.0) for i in range(5)]
+    few = spark.createDataFrame([(i, f"v{i % 2}") for i in range(200)], "id long, text string")
+    assert [(r.id_a, r.id_b, r.score) for r in M.seed_candidates(few, few, "id", "id", 3).limit(3).collect()] == [(0, 0, 1.0), (0, 2, 1.0), (0, 4, 1.0)]
