@@ -4,8 +4,8 @@ Markup is stripped into lines (one a block element); each line's length counts o
 content: 0 inside scripts, styles, menus, footers, sidebars, forms, notices, adverts and reader comments,
 and, on pages that mark their article, outside of it. The lengths are summed over windows of three lines.
 Text surges where a window rises over a threshold (lower on pages with little text) and dives where a
-window is empty; lines between the outermost empty windows around a surge are kept. Pages that don't mark
-an article keep the regions that hold at least a quarter of the longest one's text.
+window is empty; lines between the first surge's region and the last one's are kept where they can be
+content. On pages that mark an article, these marks alone decide and all of its lines are kept.
 
 Cases: null and empty pages, pages without tags or with text outside of any block, unclosed and crossing
 elements have results; a page of mere boilerplate gives an empty text. Repeated rows give equal texts.
@@ -26,7 +26,6 @@ from fusekit.session import table
 
 WINDOW = 3
 SURGE = 80
-REGION_SHARE = 0.25
 
 _TAG = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(?P<raw>script|style|noscript|template|svg|iframe|textarea|select|math|object|canvas|audio|video)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*(?:/>|>.*?(?:</(?P=raw)\s*>|\Z))"
@@ -84,7 +83,8 @@ def lines_of(page: str) -> list[tuple[str, bool]]:
     def flush():
         if text:
             line = " ".join(html.unescape("".join(text)).split())
-            lines.append((line, live and bool(line)))
+            if line:  # white space between tags is no line
+                lines.append((line, live))
             text.clear()
 
     for i, (start, end, name, close, rest) in enumerate(tags):
@@ -148,12 +148,10 @@ def main_text(page: str | None) -> str:
     lengths = [len(line) if live else 0 for line, live in lines]
     found = regions(lengths)
     marked = re.search(r"<(?:article|main)\b", page or "", re.I) is not None
-    if found and not marked:
-        most = max(sum(lengths[a:b]) for a, b in found)
-        found = [(a, b) for a, b in found if sum(lengths[a:b]) >= REGION_SHARE * most]
-    if marked:
-        found = [(0, len(lines))] if found else []
-    return "\n\n".join(line for a, b in found for line, live in lines[a:b] if live)
+    if not found:
+        return ""
+    first, last = (0, len(lines)) if marked else (found[0][0], found[-1][1])
+    return "\n\n".join(line for line, live in lines[first:last] if live)
 
 
 def extract(pages: DataFrame, html_column: str = "html") -> DataFrame:

@@ -51,3 +51,12 @@ def test_operator(spark, sf_dir):
     out = x.extract(df)
     assert out.columns == ["page_id", "text", "n_chars"] and sorted(r.n_chars for r in out.collect()) == [0, 0, 799999]
     assert x.extract(df.limit(0)).count() == 0
+
+
+def test_short_sections_of_indented_pages_are_kept():
+    long = "long text here " * 20
+    parts = [long + "0", "Heading", "Short section.", long + "1", "A closing line."]
+    page = "<body>\n" + "\n".join(f"<div>\n  <div>\n    <p>{t}</p>\n  </div>\n</div>" for t in parts) + "\n</body>"
+    assert x.main_text(page) == "\n\n".join(parts)
+    menu = "".join(f"<nav><p>Menu {i}</p></nav>" for i in range(3))
+    assert x.main_text(f"<body><p>{long}0</p>{menu}<p>Between.</p>{menu}<p>{long}1</p></body>") == f"{long}0\n\nBetween.\n\n{long}1"
