@@ -113,7 +113,7 @@ def flag_subsumed(df: DataFrame, within: list[str] | None = None) -> DataFrame:
         large = facts.filter(F.col("_pattern") == more).select(*[F.col(c).alias(f"_{c}") for c in given]).distinct()
         on = F.lit(True)
         for c in given:
-            on = on & (F.col(c).eqNullSafe(F.col(f"_{c}")) if c in within else F.col(c) == F.col(f"_{c}"))
+            on = on & (F.col(c) == F.col(f"_{c}"))  # a row with a null key is an object of its own
         if not given:  # a row that gives nothing is subsumed by any other
             found = small.limit(1)
             found = found if large.limit(1).count() else found.limit(0)

@@ -25,6 +25,7 @@ class Props:
     value_set_only: bool = False  # depends on nothing but the set of values, so subsumed rows add nothing
     ignores_subsumed: bool = False
     reads_source: str = ""
+    picks: bool = False  # gives one of the values that take part, and that value where all are the same
 
 
 @dataclass(frozen=True)
@@ -53,11 +54,11 @@ def _by(pick: Callable, column: str, rank: Column, keep: Column) -> Column:
 
 
 def Max() -> Resolver:
-    return Resolver("max", lambda c, o, k: F.max(_value(c, k)), Props(monotone="max", value_set_only=True))
+    return Resolver("max", lambda c, o, k: F.max(_value(c, k)), Props(monotone="max", value_set_only=True, picks=True))
 
 
 def Min() -> Resolver:
-    return Resolver("min", lambda c, o, k: F.min(_value(c, k)), Props(monotone="min", value_set_only=True))
+    return Resolver("min", lambda c, o, k: F.min(_value(c, k)), Props(monotone="min", value_set_only=True, picks=True))
 
 
 _LOOSE = Props(duplicate_insensitive=False, decomposable="alg", ignores_subsumed=True)
@@ -95,14 +96,14 @@ def Group(limit: int | None = None) -> Resolver:
 
 
 def Shortest() -> Resolver:
-    return Resolver("shortest", lambda c, o, k: _by(F.min_by, c, F.struct(F.length(c), F.col(c)), k), Props(value_set_only=True))
+    return Resolver("shortest", lambda c, o, k: _by(F.min_by, c, F.struct(F.length(c), F.col(c)), k), Props(value_set_only=True, picks=True))
 
 
 def Longest() -> Resolver:
-    return Resolver("longest", lambda c, o, k: _by(F.min_by, c, F.struct(-F.length(c), F.col(c)), k), Props(value_set_only=True))
+    return Resolver("longest", lambda c, o, k: _by(F.min_by, c, F.struct(-F.length(c), F.col(c)), k), Props(value_set_only=True, picks=True))
 
 
-_ORDERED = Props(order_insensitive=False, ignores_subsumed=True)
+_ORDERED = Props(order_insensitive=False, ignores_subsumed=True, picks=True)
 
 
 def First() -> Resolver:
@@ -141,11 +142,11 @@ def Vote(tie: str = "lowest", recent: str | None = None, seed: int = 0) -> Resol
         )
         return F.array_min(ranked)["v"]
 
-    return Resolver(f"vote_{tie}", build, Props(duplicate_insensitive=False, decomposable="hol", ignores_subsumed=True), (recent,) if recent else ())
+    return Resolver(f"vote_{tie}", build, Props(duplicate_insensitive=False, decomposable="hol", ignores_subsumed=True, picks=True), (recent,) if recent else ())
 
 
 def Choose(source: str) -> Resolver:
-    return Resolver(f"choose({source})", lambda c, o, k: _by(F.min_by, c, o, F.col(SOURCE) == source), Props(order_insensitive=False, reads_source=source))
+    return Resolver(f"choose({source})", lambda c, o, k: _by(F.min_by, c, o, F.col(SOURCE) == source), Props(order_insensitive=False, reads_source=source, picks=True))
 
 
 def MostRecent(by: str) -> Resolver:
@@ -154,13 +155,13 @@ def MostRecent(by: str) -> Resolver:
     def build(c, o, k):
         return _by(F.min_by, c, F.struct(F.col(by).isNull(), -F.unix_micros(F.col(by).cast("timestamp")), o), F.lit(True))
 
-    return Resolver("most_recent", build, Props(), (by,))
+    return Resolver("most_recent", build, Props(order_insensitive=False, picks=True), (by,))
 
 
 def ByAttr(by: str, pick: str = "min") -> Resolver:
     """The given value of the row whose ``by`` is least or most."""
     sign = (lambda x: x) if pick == "min" else (lambda x: -x)
-    return Resolver(f"by_{pick}", lambda c, o, k: _by(F.min_by, c, F.struct(F.col(by).isNull(), sign(F.col(by)), o), F.lit(True)), Props(), (by,))
+    return Resolver(f"by_{pick}", lambda c, o, k: _by(F.min_by, c, F.struct(F.col(by).isNull(), sign(F.col(by)), o), F.lit(True)), Props(order_insensitive=False, picks=True), (by,))
 
 
 def Trust(sources: list[str]) -> Resolver:
@@ -170,7 +171,7 @@ def Trust(sources: list[str]) -> Resolver:
         rank = F.coalesce(F.array_position(F.array(*map(F.lit, sources)), F.col(SOURCE)), F.lit(0))
         return _by(F.min_by, c, F.struct(F.when(rank > 0, rank).otherwise(len(sources) + 1), o), F.lit(True))
 
-    return Resolver("trust", build, Props(order_insensitive=False))
+    return Resolver("trust", build, Props(order_insensitive=False, picks=True))
 
 
 def WeightedVote(weights: dict[str, float]) -> Resolver:
@@ -184,28 +185,29 @@ def WeightedVote(weights: dict[str, float]) -> Resolver:
         total = lambda v: F.aggregate(F.filter(rows, lambda r: r["v"] == v), F.lit(0.0), lambda a, r: a + r["w"])
         return F.array_min(F.transform(kinds, lambda v: F.struct((-total(v)).alias("n"), v.alias("v"))))["v"]
 
-    return Resolver("weighted_vote", build, Props(duplicate_insensitive=False, decomposable="hol", ignores_subsumed=True))
+    return Resolver("weighted_vote", build, Props(duplicate_insensitive=False, decomposable="hol", ignores_subsumed=True, picks=True))
 
 
 def MostComplete(present: str = "n_present") -> Resolver:
     """The value of the fullest row; ``present`` holds each row's number of given values."""
-    return Resolver("most_complete", lambda c, o, k: _by(F.min_by, c, F.struct(-F.col(present), o), F.lit(True)), Props(order_insensitive=False), (present,))
+    return Resolver("most_complete", lambda c, o, k: _by(F.min_by, c, F.struct(-F.col(present), o), F.lit(True)), Props(order_insensitive=False, picks=True), (present,))
 
 
 def GlobalVote(share: str) -> Resolver:
     """The value that is commonest in the whole attribute; ``share`` holds that count (see `with_global_counts`)."""
-    return Resolver("global_vote", lambda c, o, k: _by(F.min_by, c, F.struct(-F.col(share), F.col(c)), F.lit(True)), Props(value_set_only=True), (share,))
+    return Resolver("global_vote", lambda c, o, k: _by(F.min_by, c, F.struct(-F.col(share), F.col(c)), F.lit(True)), Props(value_set_only=True, picks=True), (share,))
 
 
 def NearestToMean(mean: str) -> Resolver:
     """The value next to the whole attribute's mean, which ``mean`` holds."""
-    return Resolver("nearest_to_mean", lambda c, o, k: _by(F.min_by, c, F.struct(F.abs(F.col(c) - F.col(mean)), F.col(c)), F.lit(True)), Props(value_set_only=True), (mean,))
+    return Resolver("nearest_to_mean", lambda c, o, k: _by(F.min_by, c, F.struct(F.abs(F.col(c) - F.col(mean)), F.col(c)), F.lit(True)), Props(value_set_only=True, picks=True), (mean,))
 
 
 REGISTRY: dict[str, Callable[..., Resolver]] = {
     "max": Max, "min": Min, "sum": Sum, "count": Count, "avg": Avg, "stddev": Stddev, "median": Median, "group": Group, "shortest": Shortest,
     "longest": Longest, "first": First, "last": Last, "coalesce": Coalesce, "vote": Vote, "choose": Choose, "most_recent": MostRecent,
-    "min_by": ByAttr, "max_by": lambda by: ByAttr(by, "max"), "trust": lambda *s: Trust(list(s)),
+    "min_by": ByAttr, "max_by": lambda by: ByAttr(by, "max"), "trust": lambda *s: Trust(list(s)), "weighted_vote": lambda *s: WeightedVote({k: float(w) for k, w in zip(s[::2], s[1::2])}),
+    "most_complete": MostComplete, "global_vote": GlobalVote, "nearest_to_mean": NearestToMean,
 }
 
 

@@ -93,12 +93,17 @@ def outer_union(*tables: DataFrame) -> DataFrame:
     return reduce(lambda x, y: x.unionByName(y, allowMissingColumns=True), ready)
 
 
-def integrate(sources: list[tuple[str, DataFrame, str]], correspondences: dict[str, list[Correspondence]]) -> DataFrame:
-    """``sources`` as (alias, table, key), the preferred first; correspondences of each other alias to it."""
+def integrated_parts(sources: list[tuple[str, DataFrame, str]], correspondences: dict[str, list[Correspondence]]) -> list[DataFrame]:
+    """Each source, tagged and under the preferred names: what `integrate` unites."""
     alias, first, key = sources[0]
     parts = [tag_source(first, alias, 0, key)]
     for i, (name, df, k) in enumerate(sources[1:], 1):
         tagged = df.withColumn("_tuple", F.concat_ws(":", F.lit(name), F.col(k).cast("string")))
         renamed = rename_to(tagged, correspondences.get(name, []), name, first.columns)
         parts.append(renamed.select(F.col("_tuple").alias(TUPLE), F.lit(name).alias(SOURCE), F.lit(i).alias(SOURCE_ORD), *(c for c in renamed.columns if c != "_tuple")))
-    return outer_union(*parts)
+    return parts
+
+
+def integrate(sources: list[tuple[str, DataFrame, str]], correspondences: dict[str, list[Correspondence]]) -> DataFrame:
+    """``sources`` as (alias, table, key), the preferred first; correspondences of each other alias to it."""
+    return outer_union(*integrated_parts(sources, correspondences))

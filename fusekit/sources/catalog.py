@@ -36,6 +36,8 @@ class SourceCatalog:
     spark: SparkSession
     sources: dict[str, Source] = field(default_factory=dict)
     foreign_keys: list[ForeignKey] = field(default_factory=list)
+    statistics: dict[str, object] = field(default_factory=dict)  # of analyzed sources, by alias
+    views: dict[str, object] = field(default_factory=dict)  # statements of fused views, by name
 
     def register(self, alias: str, data: DataFrame | str, key: str | tuple[str, ...] = (), relationalise: Callable[[DataFrame], DataFrame] | None = None, **about) -> Source:
         """A DataFrame, or SQL text over what Spark knows; ``relationalise`` turns it into a table."""
@@ -70,6 +72,12 @@ class SourceCatalog:
         """Declare that the key holds each object once."""
         self.sources[alias] = replace(self.sources[alias], clean=True)
 
+    def analyze(self, alias: str) -> None:
+        """Measure a source's rows and distinct values once, for the choice of plans."""
+        from fusekit.plans.algebra import Stats
+
+        self.statistics[alias] = Stats.measure({alias: self.frame(alias)})
+
     def verify_clean(self, alias: str) -> bool:
         found = self.sources[alias]
         return self.frame(alias).groupBy(*found.key).count().filter("count > 1").isEmpty()
