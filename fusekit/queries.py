@@ -476,6 +476,14 @@ def fuse_user_defined(spark, sf_dir):
     return X.fuse(crm(spark, sf_dir), "name", {"value": ("balance", R.resolver("spread"))}, columns=[])
 
 
+@query("fuse_most_recent", "SELECT user_id, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': event_type}))[1]).v AS event_type, (list_sort(list({'t': -epoch_us(ts), 'i': cast(event_id AS varchar), 'v': value}))[1]).v AS value FROM events GROUP BY user_id")
+def fuse_most_recent(spark, sf_dir):
+    """Recency by another attribute, in a statement."""
+    catalog = SourceCatalog(spark)
+    catalog.register("reports", table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type", "value"), "event_id")
+    return fuse_sql(spark, "SELECT user_id, RESOLVE(event_type, most_recent(ts)), RESOLVE(value, most_recent(ts)) FUSE FROM reports FUSE BY (user_id)", catalog, subsumption=False)
+
+
 _WL1 = f"SELECT name, max(balance) AS balance, arg_min(segment, {_ORD}) FILTER (segment IS NOT NULL AND source_id = 'crm_a') AS segment FROM integrated GROUP BY name"
 
 
@@ -623,14 +631,75 @@ def view_join_naive(spark, sf_dir):
 @query("view_join_pushed", _VIEW)
 def view_join_pushed(spark, sf_dir):
     frames = _frames(spark, sf_dir)
-    return A.lower(A.choose(view_plan(), A.Stats.measure(frames, columns=A.decisive_columns(view_plan()))), frames).select("name", "balance", "street", "land")
+    return A.lower(A.choose(view_plan(), A.Stats.estimate(frames)), frames).select("name", "balance", "street", "land")
+
+
+def _view_catalog(spark, sf_dir) -> SourceCatalog:
+    catalog = crm_catalog(spark, sf_dir)
+    catalog.register("addr", source(spark, sf_dir, "addr").withColumnRenamed("person_name", "name"), "name")
+    catalog.mark_clean("addr")
+    return catalog
+
+
+_VIEW_TEXT = "SELECT name, RESOLVE(balance, max) FUSE FROM crm_a, crm_b JOIN addr ON (name) FUSE BY (name) HAVING balance > 5000 AND land <> 3"
+_VIEW_LAND = _VIEW + " AND min(land) <> 3"
+
+
+@query("view_sql_naive", _VIEW_LAND)
+def view_sql_naive(spark, sf_dir):
+    return fuse_sql(spark, _VIEW_TEXT, _view_catalog(spark, sf_dir), optimize=False)
+
+
+@query("view_sql_pushed", _VIEW_LAND)
+def view_sql_pushed(spark, sf_dir):
+    """The same text through the optimizer: selections before fusion, fusion before the join."""
+    return fuse_sql(spark, _VIEW_TEXT, _view_catalog(spark, sf_dir))
+
+
+@query("view_selected", with_ctes("integrated", f"NEXT f AS ({_WL1}) SELECT name, segment FROM f WHERE balance >= 9000 AND length(name) > 3"))
+def view_selected(spark, sf_dir):
+    """A selection from a fused view is planned together with the view."""
+    catalog = crm_catalog(spark, sf_dir)
+    create_fused_view(spark, "fused_top", "SELECT name, RESOLVE(balance, max), RESOLVE(segment, choose(crm_a)) FUSE FROM crm_a, crm_b FUSE BY (name)", catalog)
+    return fuse_sql(spark, "SELECT name, segment FROM fused_top WHERE balance >= 9000 AND length(name) > 3", catalog)
+
+
+def _holed(spark, sf_dir) -> dict[str, DataFrame]:
+    """The sources with a null in place of every third name."""
+    return {a: f.withColumn("name", F.when(F.col("ref") % 3 != 0, F.col("name"))) if a != "addr" else f for a, f in _frames(spark, sf_dir).items()}
+
+
+_HOLED = "NEXT h AS (SELECT * REPLACE (CASE WHEN ref % 3 <> 0 THEN name END AS name) FROM integrated)"
+
+
+@query("rewrite_null_keys", with_ctes("integrated", f"{_HOLED} SELECT any_value(name) AS name, max(balance) AS balance, {FUNCTIONS['coalesce'][2]} AS segment FROM h GROUP BY coalesce(name, tuple_id) HAVING max(balance) > 5000"))
+def rewrite_null_keys(spark, sf_dir):
+    """Rows without a key stay objects of their own in the plan that is chosen."""
+    fused = A.Fuse(A.Union((_scan("crm_a"), _scan("crm_b"))), ("name",), (("balance", "balance", R.Max()), ("segment", "segment", R.Coalesce())))
+    frames = _holed(spark, sf_dir)
+    return A.lower(A.choose(A.Select(fused, A.Predicate("balance", ">", 5000)), A.Stats.estimate(frames)), frames)
+
+
+@query("rewrite_partial_null_keys", with_ctes("integrated", f"{_HOLED} SELECT any_value(name) AS name, max(balance) AS balance FROM h GROUP BY coalesce(name, tuple_id)"))
+def rewrite_partial_null_keys(spark, sf_dir):
+    fused = A.Fuse(A.Union((_scan("crm_a"), _scan("crm_b"))), ("name",), (("balance", "balance", R.Max()),))
+    return A.lower(A.partial_fusion(fused), _holed(spark, sf_dir))
+
+
+@query("rewrite_join_sum", with_ctes("integrated addr", "SELECT name, round(sum(land), 2) AS land, count(street) AS street, max(balance) AS balance FROM integrated JOIN addr ON person_name = name GROUP BY name"))
+def rewrite_join_sum(spark, sf_dir):
+    """Sums and counts of the partner's columns look at every row of the join: no plan may fuse before it."""
+    joined = A.Join(A.Union((_scan("crm_a"), _scan("crm_b"))), A.Scan("addr", ("name",), ("name", "street", "land")), ("name",))
+    fused = A.Fuse(joined, ("name",), (("balance", "balance", R.Max()), ("land", "land", R.Sum()), ("street", "street", R.Count())))
+    frames = _frames(spark, sf_dir)
+    return A.lower(A.choose(fused, A.Stats.estimate(frames)), frames).withColumn("land", F.round(F.col("land").cast("double"), 2))
 
 
 @query("sel_push_max", with_ctes("integrated", "SELECT name, max(balance) AS balance FROM integrated GROUP BY name HAVING max(balance) > 9000"))
 def sel_push_max(spark, sf_dir):
     fused = A.Fuse(A.Union((_scan("crm_a"), _scan("crm_b"))), ("name",), (("balance", "balance", R.Max()),))
     frames = _frames(spark, sf_dir)
-    return A.lower(A.choose(A.Select(fused, A.Predicate("balance", ">", 9000)), A.Stats.measure(frames)), frames)
+    return A.lower(A.choose(A.Select(fused, A.Predicate("balance", ">", 9000)), A.Stats.estimate(frames)), frames)
 
 
 @query("sel_push_key", with_ctes("integrated", f"SELECT name, {FUNCTIONS['coalesce'][2]} AS segment FROM integrated WHERE name > 'm' GROUP BY name"))
