@@ -23,6 +23,7 @@ an empty result.
 from __future__ import annotations
 
 import hashlib
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -131,54 +132,93 @@ def set_prefixes(docs: DataFrame, levels: np.ndarray, id_column: str = "doc_id",
     return map_chunks(docs.select(id_column, text_column), each, f"`{id_column}` {kind}, n int, digest binary, prefix binary", text_column)
 
 
-def shared_members(groups: DataFrame) -> DataFrame:
+def _narrow(values: np.ndarray) -> tuple[int, bytes]:
+    """Numbers that aren't negative, in as few bytes each as the largest needs."""
+    most = int(values.max(initial=0))
+    width = 0 if most == 0 else 1 if most < 1 << 8 else 2 if most < 1 << 16 else 4 if most < 1 << 32 else 8
+    return width, values.astype(f"<u{width}").tobytes() if width else b""
+
+
+def packed_entries(member: np.ndarray, ident: np.ndarray, n: np.ndarray, pos: np.ndarray) -> bytes:
+    """The entries of one bucket: members' lower six bytes, ids as differences from the least, sizes and places."""
+    base = int(ident.min())
+    parts = [_narrow((ident - base).view(np.uint64)), _narrow(n.view(np.uint32)), _narrow(pos.view(np.uint32))]
+    head = struct.pack("<Iq3B", len(member), base, *(w for w, _ in parts))
+    low = np.ascontiguousarray(member.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+    return b"".join([head, low, *(raw for _, raw in parts)])
+
+
+def unpacked_entries(raw: bytes) -> tuple[np.ndarray, ...]:
+    count, base, *widths = struct.unpack_from("<Iq3B", raw)
+    at = struct.calcsize("<Iq3B")
+    member = np.zeros((count, 8), np.uint8)
+    member[:, :6] = np.frombuffer(raw, np.uint8, 6 * count, at).reshape(-1, 6)
+    at, out = at + 6 * count, [member.view("<u8").ravel()]
+    for width in widths:
+        out.append(np.frombuffer(raw, f"<u{width}", count, at).astype(np.int64) if width else np.zeros(count, np.int64))
+        at += width * count
+    out[1] = out[1] + base
+    return tuple(out)
+
+
+_BUCKET_BYTES = 24 << 20
+_BYTES_AN_ENTRY = 14
+
+
+def shared_members(groups: DataFrame, members: int) -> DataFrame:
     """Postings (member, id, n, pos) of the members that occur in two groups or more.
 
-    ``groups`` has id, n and the packed members as ``prefix``; pos is a member's place there, or what the
-    packed column ``places`` says where there is one.
+    ``groups`` has id, n and the packed members as ``prefix``, ``members`` in all; pos is a member's place
+    there, or what the packed column ``places`` says where there is one. In the postings a member is known
+    by its bucket and 48 bits of its hash. There are as many buckets as the entries' bytes need, so that
+    one fits a task whatever the size of the corpus.
     """
     spark = groups.sparkSession
-    buckets, placed = 2 * shuffle_partitions(spark), "places" in groups.columns
+    buckets, placed = max(shuffle_partitions(spark), -(-members * _BYTES_AN_ENTRY // _BUCKET_BYTES)), "places" in groups.columns
     raw_schema = "bucket int, member long, id long, n int, pos int, packed binary"
-    entry = np.dtype([("member", "<i8"), ("id", "<i8"), ("n", "<i4"), ("pos", "<i4")])
+    names = ["bucket", "member", "id", "n", "pos", "packed"]
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Members that one block has twice are known to be shared: they go as rows. Of the others one packed entry goes to the member's bucket."""
-        held: list[np.ndarray] = []
+        """Members that one block has twice are known to be shared: they go as rows, and only their names to
+        the bucket. The others' entries go to the bucket, packed."""
+        held: list[tuple[np.ndarray, ...]] = []
         n_held = 0
 
         def flush():
-            rows = np.concatenate(held)
-            rows = rows[np.argsort(rows["member"], kind="stable")]
-            same = rows["member"][1:] == rows["member"][:-1]
+            member, ident, n, pos = (np.concatenate(c) for c in zip(*held))
+            h = mix(member.view(np.uint64))
+            bucket = (h % np.uint64(buckets)).astype(np.int64)
+            member = (bucket.astype(np.uint64) << np.uint64(48)) | (h >> np.uint64(16))
+            by = np.argsort(member, kind="stable")
+            member, ident, n, pos = member[by], ident[by], n[by], pos[by]
+            same = member[1:] == member[:-1]
             twice = np.concatenate([[False], same]) | np.concatenate([same, [False]])
-            out = rows[twice]
-            mark = np.unique(out["member"])
-            marks = np.zeros(len(mark), entry)
-            marks["member"], marks["n"] = mark, -1
-            single = np.concatenate([rows[~twice], marks])
-            bucket = (mix(single["member"].view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
-            by = np.argsort(bucket, kind="stable")
-            single, bucket = single[by], bucket[by]
-            cut = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(bucket) else np.zeros(0, np.int64)
-            packed = [single[a:b].tobytes() for a, b in zip(cut.tolist(), [*cut[1:].tolist(), len(single)])]
-            names = ["bucket", "member", "id", "n", "pos", "packed"]
-            if packed:
-                none = [pa.nulls(len(packed), t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32())]
-                yield pa.RecordBatch.from_arrays([pa.array(bucket[cut], pa.int32()), *none, pa.array(packed, pa.binary())], names=names)
-            for a in range(0, len(out), 50_000):
-                o = out[a : a + 50_000]
-                spread = (np.arange(len(o)) + a) % buckets  # they need no bucket: any will do
-                yield pa.RecordBatch.from_arrays([pa.array(spread, pa.int32()), pa.array(o["member"]), pa.array(o["id"]), pa.array(o["n"]), pa.array(o["pos"]), pa.nulls(len(o), pa.binary())], names=names)
+            known = np.unique(member[twice])
+            single = ~twice
+            lone = member[single], ident[single], n[single], pos[single]
+            lone_cut = np.searchsorted(lone[0], np.arange(buckets + 1, dtype=np.uint64) << np.uint64(48))
+            known_cut = np.searchsorted(known, np.arange(buckets + 1, dtype=np.uint64) << np.uint64(48))
+            out: list[tuple[int, bytes]] = []
+            for b in np.flatnonzero((np.diff(lone_cut) > 0) | (np.diff(known_cut) > 0)).tolist():
+                c, d = lone_cut[b], lone_cut[b + 1]
+                raw = packed_entries(*(v[c:d] for v in lone)) if d > c else b""
+                low = np.ascontiguousarray(known[known_cut[b] : known_cut[b + 1]].astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+                out.append((b, struct.pack("<I", len(raw)) + raw + low))
+            if out:
+                none = [pa.nulls(len(out), t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32())]
+                yield pa.RecordBatch.from_arrays([pa.array([b for b, _ in out], pa.int32()), *none, pa.array([r for _, r in out], pa.binary())], names=names)
+            again = member[twice].view(np.int64), ident[twice], n[twice], pos[twice]
+            for a in range(0, len(again[0]), 50_000):
+                m, i, k, p = (v[a : a + 50_000] for v in again)
+                spread = (np.arange(len(m)) + a) % buckets  # they need no bucket: any will do
+                yield pa.RecordBatch.from_arrays([pa.array(spread, pa.int32()), pa.array(m), pa.array(i), pa.array(k), pa.array(p), pa.nulls(len(m), pa.binary())], names=names)
 
         for batch in batches:
             places = batch.column("places").to_pylist() if placed else [None] * batch.num_rows
             for i, n, raw, at in zip(batch.column("id").to_pylist(), batch.column("n").to_pylist(), batch.column("prefix").to_pylist(), places):
-                members = np.frombuffer(raw, "<i8")
-                rows = np.empty(len(members), entry)
-                rows["member"], rows["id"], rows["n"], rows["pos"] = members, i, n, np.arange(len(members)) if at is None else np.frombuffer(at, "<i4")
-                held.append(rows)
-                n_held += len(members)
+                m = np.frombuffer(raw, "<i8")
+                held.append((m, np.full(len(m), i, np.int64), np.full(len(m), n, np.int32), np.arange(len(m), dtype=np.int32) if at is None else np.frombuffer(at, "<i4")))
+                n_held += len(m)
                 if n_held >= _ENTRIES_AT_ONCE:
                     yield from flush()
                     held, n_held = [], 0
@@ -186,23 +226,51 @@ def shared_members(groups: DataFrame) -> DataFrame:
             yield from flush()
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, packed = ["member", "id", "n", "pos"], []
+        """A bucket at a time: the entries whose members another entry has, too."""
+        out_names = ["member", "id", "n", "pos"]
+        now, packed = -1, []
+
+        def close():
+            parts, known = [], []
+            for raw in packed:
+                size = struct.unpack_from("<I", raw)[0]
+                if size:
+                    parts.append(unpacked_entries(raw[4 : 4 + size]))
+                low = np.frombuffer(raw, np.uint8, offset=4 + size).reshape(-1, 6)
+                wide = np.zeros((len(low), 8), np.uint8)
+                wide[:, :6] = low
+                known.append(wide.view("<u8").ravel())
+            if not parts:
+                return
+            member, ident, n, pos = (np.concatenate(c) for c in zip(*parts))
+            by = np.argsort(member, kind="stable")
+            sort = member[by]
+            same = sort[1:] == sort[:-1]
+            keep = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+            twice = np.unique(np.concatenate(known))
+            if len(twice):
+                at = np.minimum(np.searchsorted(twice, sort), len(twice) - 1)
+                keep |= twice[at] == sort
+            some = by[keep]
+            member = (member[some] | np.uint64(now << 48)).view(np.int64)
+            for a in range(0, len(some), 100_000):
+                part = some[a : a + 100_000]
+                yield pa.RecordBatch.from_arrays([pa.array(member[a : a + 100_000]), pa.array(ident[part]), pa.array(n[part].astype(np.int32)), pa.array(pos[part].astype(np.int32))], names=out_names)
+
         for batch in batches:
-            rows = batch.filter(batch.column("packed").is_null())
-            if rows.num_rows:
-                yield pa.RecordBatch.from_arrays([rows.column(c) for c in names], names=names)
-            packed += [np.frombuffer(b, entry) for b in batch.column("packed").drop_null().to_pylist()]
-        if packed:
-            rows = np.concatenate(packed)
-            rows = rows[np.argsort(rows["member"], kind="stable")]
-            same = rows["member"][1:] == rows["member"][:-1]
-            rows = rows[(np.concatenate([[False], same]) | np.concatenate([same, [False]])) & (rows["n"] >= 0)]
-            for a in range(0, len(rows), 100_000):
-                part = rows[a : a + 100_000]
-                yield pa.RecordBatch.from_arrays([pa.array(part[c]) for c in names], names=names)
+            loose = batch.filter(batch.column("packed").is_null())
+            if loose.num_rows:
+                yield pa.RecordBatch.from_arrays([loose.column(c) for c in out_names], names=out_names)
+            rest = batch.filter(batch.column("packed").is_valid())
+            for b, raw in zip(rest.column("bucket").to_pylist(), rest.column("packed").to_pylist()):
+                if b != now:
+                    yield from close()
+                    now, packed = b, []
+                packed.append(raw)
+        yield from close()
 
     dealt = groups.mapInArrow(deal, raw_schema)
-    return dealt.repartition(shuffle_partitions(spark), "bucket").mapInArrow(meet, "member long, id long, n int, pos int")
+    return dealt.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "member long, id long, n int, pos int")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, id_column: str, text_column: str, percent: int = PERCENT, size: int = WORDS) -> DataFrame:
@@ -241,7 +309,8 @@ def near_duplicates(docs: DataFrame, id_column: str = "doc_id", text_column: str
     held = groups.filter("size > 1").select("n", "key", F.col("id").alias("group"))
     held = written(sole.select("id", "n", "key").join(held, ["n", "key"]).select("group", F.col("id").alias("class"), "n"), "group-classes")
     groups = groups.select("id", "n", "prefix")
-    postings = written(shared_members(groups), "postings")
+    members = (sole.agg(F.sum(F.length("prefix"))).first()[0] or 0) // 8
+    postings = written(shared_members(groups, members), "postings")
 
     central = written(postings.groupBy("member").agg(F.min(F.struct("pos", "id", "n")).alias("c")), "central")
     need = f"-floor(-{percent} * (n + m) / {100 + percent})"
