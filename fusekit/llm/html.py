@@ -1,11 +1,12 @@
 """Main text of web pages by line-block distribution.
 
-Markup is stripped into lines (one a block element); each line's length counts only text that can be
-content: 0 inside scripts, styles, menus, footers, sidebars, forms, notices, adverts and reader comments,
-and, on pages that mark their article, outside of it. The lengths are summed over windows of three lines.
-Text surges where a window rises over a threshold (lower on pages with little text) and dives where a
-window is empty; lines between the first surge's region and the last one's are kept where they can be
-content. On pages that mark an article, these marks alone decide and all of its lines are kept.
+Markup is stripped into lines (one a block element), and weighs them: a line's weight is its length where
+it can be content, but 0 inside scripts, styles, menus, footers, sidebars, forms, notices, adverts and reader
+comments and, on pages that mark their article, outside of it; in a marked article SURGE is added, so that no
+short part of it is lost. The weights are summed over windows of three lines. Text surges where a window
+rises over a threshold (lower on pages with little text) and dives where a window is empty. Lines between
+the first surge and the dive after the last one are kept where they have weight. This holds for all pages,
+marked or not.
 
 Cases: null and empty pages, pages without tags or with text outside of any block, unclosed and crossing
 elements have results; a page of mere boilerplate gives an empty text. Repeated rows give equal texts.
@@ -67,8 +68,8 @@ def _closings(tags: list) -> dict[int, int]:
     return out
 
 
-def lines_of(page: str) -> list[tuple[str, bool]]:
-    """Text lines in page order; whether each can be content."""
+def lines_of(page: str) -> list[tuple[str, int]]:
+    """Text lines in page order with their weights."""
     tags = [(m.start(), m.end(), (m["name"] or "").lower(), bool(m["close"]), m["rest"] or "") for m in _TAG.finditer(page)]
     closing = _closings(tags)
     opens = [(i, t[2]) for i, t in enumerate(tags) if t[2] and not t[3]]
@@ -76,7 +77,7 @@ def lines_of(page: str) -> list[tuple[str, bool]]:
     wanted = {i: closing.get(i, len(tags)) for i in articles if not _is_marked(tags[i][4], _MARKS)}
     holds = sorted(i for i, name in opens if name in ("article", "main", "h1"))
     skip_until, inside_until, body = -1, -1, 0
-    lines: list[tuple[str, bool]] = []
+    lines: list[tuple[str, int]] = []
     text: list[str] = []
     live = True
 
@@ -84,7 +85,7 @@ def lines_of(page: str) -> list[tuple[str, bool]]:
         if text:
             line = " ".join(html.unescape("".join(text)).split())
             if line:  # white space between tags is no line
-                lines.append((line, live))
+                lines.append((line, len(line) + (SURGE if wanted else 0) if live else 0))
             text.clear()
 
     for i, (start, end, name, close, rest) in enumerate(tags):
@@ -123,13 +124,13 @@ def lines_of(page: str) -> list[tuple[str, bool]]:
     return lines
 
 
-def regions(lengths: list[int], window: int = WINDOW, surge: int = SURGE) -> list[tuple[int, int]]:
+def regions(weights: list[int], window: int = WINDOW, surge: int = SURGE) -> list[tuple[int, int]]:
     """Half-open runs of lines between a dive and the next, each with a surge."""
-    sums, total = [], sum(lengths[: window - 1])
-    for i in range(len(lengths)):
-        total += lengths[i + window - 1] if i + window - 1 < len(lengths) else 0
+    sums, total = [], sum(weights[: window - 1])
+    for i in range(len(weights)):
+        total += weights[i + window - 1] if i + window - 1 < len(weights) else 0
         sums.append(total)
-        total -= lengths[i]
+        total -= weights[i]
     if not any(sums):
         return []
     least, out, begin = min(surge, max(sums) // 2), [], None
@@ -145,13 +146,10 @@ def regions(lengths: list[int], window: int = WINDOW, surge: int = SURGE) -> lis
 
 def main_text(page: str | None) -> str:
     lines = lines_of(page or "")
-    lengths = [len(line) if live else 0 for line, live in lines]
-    found = regions(lengths)
-    marked = re.search(r"<(?:article|main)\b", page or "", re.I) is not None
+    found = regions([weight for _, weight in lines])
     if not found:
         return ""
-    first, last = (0, len(lines)) if marked else (found[0][0], found[-1][1])
-    return "\n\n".join(line for line, live in lines[first:last] if live)
+    return "\n\n".join(line for line, weight in lines[found[0][0] : found[-1][1]] if weight)
 
 
 def extract(pages: DataFrame, html_column: str = "html") -> DataFrame:

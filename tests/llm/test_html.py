@@ -60,3 +60,14 @@ def test_short_sections_of_indented_pages_are_kept():
     assert x.main_text(page) == "\n\n".join(parts)
     menu = "".join(f"<nav><p>Menu {i}</p></nav>" for i in range(3))
     assert x.main_text(f"<body><p>{long}0</p>{menu}<p>Between.</p>{menu}<p>{long}1</p></body>") == f"{long}0\n\nBetween.\n\n{long}1"
+
+
+def test_windows_decide_on_marked_pages_too(spark, sf_dir):
+    """Without the article's tags every page of the table gives the same text."""
+    for r in spark.read.parquet(f"{sf_dir}/pages.parquet").collect():
+        assert x.main_text(re.sub(r"</?(article|main)\b[^>]*>", "", r.html)) == x.main_text(r.html)
+    menu = "".join(f"<nav><p>Menu {i}</p></nav>" for i in range(5))
+    parts = ["Short start.", "long text here " * 20 + "0", "Short end."]
+    page = f"<body><p>Outside.</p><article><p>{parts[0]}</p>{menu}<p>{parts[1]}</p>{menu}<p>{parts[2]}</p></article><p>Outside.</p></body>"
+    assert x.main_text(page) == "\n\n".join(parts)
+    assert [w for _, w in x.lines_of(page)].count(0) == 12 and min(w for _, w in x.lines_of(page) if w) > x.SURGE
