@@ -141,6 +141,27 @@ def window_hashes(h: np.ndarray, k: int, salt: int = 0) -> np.ndarray:
     return out
 
 
+def run_hashes(h: np.ndarray, k: int) -> np.ndarray:
+    """Hash of each run of k successive words by prefix sums of a polynomial: its cost doesn't grow with k."""
+    if len(h) < k:
+        return np.zeros(0, np.uint64)
+    up, down = _segment_powers() if len(h) <= _SEGMENT else (powers(len(h) + 1, _FACTOR), powers(len(h) + 1, _INVERSE))
+    sums = np.zeros(len(h) + 1, dtype=np.uint64)
+    np.cumsum(h * up[: len(h)], out=sums[1:])
+    return mix((sums[k:] - sums[:-k]) * down[: len(h) - k + 1] + np.uint64(k))
+
+
+def packed_rising(values: np.ndarray) -> bytes:
+    """Rising numbers from 0 on as differences of two bytes each, or of four where one needs them."""
+    steps = np.diff(values, prepend=0)
+    width = 2 if not len(steps) or int(steps.max()) < 1 << 16 else 4
+    return bytes([width]) + steps.astype(f"<u{width}").tobytes()
+
+
+def unpacked_rising(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(raw, f"<u{raw[0]}", offset=1).astype(np.int64))
+
+
 def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows with about ``limit`` bytes in ``column``; one row may be larger."""
     if not batch.num_rows:

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from fusekit.llm.blocks import chunks, map_chunks, mix, text_block, window_hashes, word_hashes, words_of
+from fusekit.llm.blocks import chunks, map_chunks, mix, text_block, unpacked_rising, window_hashes, word_hashes, words_of
 from fusekit.operators.components import connected_components
 from fusekit.session import shuffle_partitions, table, written
 
@@ -169,7 +169,7 @@ def shared_members(groups: DataFrame, members: int) -> DataFrame:
     """Postings (member, id, n, pos) of the members that occur in two groups or more.
 
     ``groups`` has id, n and the packed members as ``prefix``, ``members`` in all; pos is a member's place
-    there, or what the packed column ``places`` says where there is one. In the postings a member is known
+    there, or what the column ``places`` (`packed_rising`) says where there is one. In the postings a member is known
     by its bucket and 48 bits of its hash. There are as many buckets as the entries' bytes need, so that
     one fits a task whatever the size of the corpus.
     """
@@ -217,7 +217,7 @@ def shared_members(groups: DataFrame, members: int) -> DataFrame:
             places = batch.column("places").to_pylist() if placed else [None] * batch.num_rows
             for i, n, raw, at in zip(batch.column("id").to_pylist(), batch.column("n").to_pylist(), batch.column("prefix").to_pylist(), places):
                 m = np.frombuffer(raw, "<i8")
-                held.append((m, np.full(len(m), i, np.int64), np.full(len(m), n, np.int32), np.arange(len(m), dtype=np.int32) if at is None else np.frombuffer(at, "<i4")))
+                held.append((m, np.full(len(m), i, np.int64), np.full(len(m), n, np.int32), np.arange(len(m), dtype=np.int32) if at is None else unpacked_rising(at).astype(np.int32)))
                 n_held += len(m)
                 if n_held >= _ENTRIES_AT_ONCE:
                     yield from flush()
