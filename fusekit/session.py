@@ -32,8 +32,12 @@ def scratch_path(spark: SparkSession, name: str) -> str:
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
-    """Cut the lineage of ``df`` through a Parquet table in the shared folder and read it back."""
+    """Cut the lineage of ``df`` through a Parquet table in the shared folder and read it back.
+
+    Shuffles of earlier steps that nothing refers to any more are removed from the executors' disks first.
+    """
     spark = df.sparkSession
+    spark._jvm.System.gc()
     path = scratch_path(spark, name)
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
@@ -46,7 +50,6 @@ def forget(*tables: DataFrame) -> None:
     for df in tables:
         path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._fusekit_path)
         path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-    tables[0].sparkSession._jvm.System.gc()  # shuffles that nothing refers to any more are then removed
 
 
 def forget_path(spark: SparkSession, path: str) -> None:
