@@ -2,18 +2,20 @@
 
 The words of all texts (ASCII case folded) give counts of 1-, 2- and 3-grams. A word's score is the share
 of its longest counted n-gram among the occurrences of that n-gram's context, times BACKOFF for every
-order given up; n-grams of two and three words count as seen from MIN_COUNT occurrences on. A document's
+order given up; n-grams of two and three words count as seen from ``min_count`` occurrences on. A document's
 score is the sum of its words' logarithms.
 
 The tables are relational, with columns packed: the texts are cut into blocks; a block's distinct n-grams
 are exploded, ordered by hash and sent to their hash partitions with their counts there, at most one entry
-a block, so the commonest n-gram costs its partition no more than the number of blocks. A partition adds
-up its count table, joins it to the exploded n-grams of each block and returns the counts to the block,
-which sums its documents' scores. A block's texts wait in the shared folder under a name of its own.
+a block, so the commonest n-gram costs its partition no more than the number of blocks. There are as many
+hash partitions as the texts' bytes need, each with about BUCKET_BYTES of texts' n-grams, and as many
+tasks, so that none holds more in a larger corpus. A partition adds up its count table (`count_tables`
+returns these as rows), joins it to the exploded n-grams of each block and returns the counts to the
+block, which sums its documents' scores. A block's texts wait in the shared folder under a name of its own.
 
 Cases: null and empty texts have 0 words and score 0. The first words of a text have shorter contexts and
 no penalty for it. Repeated rows count and are scored each. Extra columns don't matter. An empty table
-gives an empty result.
+gives an empty result. Rows with a null id are scored like others.
 """
 
 from __future__ import annotations
@@ -29,14 +31,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fusekit.llm.blocks import chunks, text_block, window_hashes, word_hashes, words_of
-from fusekit.session import scratch_path, shuffle_partitions, table, written
+from fusekit.session import forget_path, scratch_path, shuffle_partitions, table, written
 
 ORDER = 3
 BACKOFF = 0.4
 MIN_COUNT = 2
 BLOCK_BYTES = 7 << 20
 _PACKED_AT_ONCE = 1 << 14  # a multiple of 8, so runs end on whole bytes
-_BUCKETS_A_PARTITION = 2
+#: Bytes of text whose n-grams share a hash partition.
+BUCKET_BYTES = 4 << 20
+_BUCKETS_A_TASK, _BLOCKS_A_TASK = 2, 6
 
 
 def packed_hashes(values: np.ndarray) -> bytes:
@@ -142,27 +146,59 @@ def exploded(docs: DataFrame, path: str, buckets: int, id_column: str, text_colu
     return docs.select(id_column, text_column).mapInArrow(run, schema)
 
 
-def counted(requests: DataFrame) -> DataFrame:
+def _bucket_table(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[tuple[str, int]]]:
+    """The count table of one hash partition (hashes, counts), where each request's entries are in it, and
+    each request's block and size."""
+    entries: list[tuple[str, np.ndarray, np.ndarray]] = []
+    for batch in batches:
+        for block, hashes, counts in zip(*(batch.column(c).to_pylist() for c in ("block", "hashes", "counts"))):
+            values = unpacked_hashes(hashes)
+            entries.append((block, values, unpacked_counts(counts, len(values))))
+    keys, where = np.unique(np.concatenate([v for _, v, _ in entries]), return_inverse=True)
+    total = np.zeros(len(keys), np.int64)
+    np.add.at(total, where, np.concatenate([c for _, _, c in entries]))
+    return keys, total, where, [(block, len(values)) for block, values, _ in entries]
+
+
+def _dealt(requests: DataFrame, buckets: int):
+    tasks = max(shuffle_partitions(requests.sparkSession), buckets // _BUCKETS_A_TASK)
+    return requests.repartition(tasks, "bucket").groupBy("bucket")
+
+
+def counted(requests: DataFrame, buckets: int) -> DataFrame:
     """(block, bucket, totals): corpus counts of each block's n-grams, in the order they were sent."""
 
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        entries: list[tuple[str, np.ndarray, np.ndarray]] = []
-        for batch in batches:
-            for block, hashes, counts in zip(*(batch.column(c).to_pylist() for c in ("block", "hashes", "counts"))):
-                values = unpacked_hashes(hashes)
-                entries.append((block, values, unpacked_counts(counts, len(values))))
-        keys, where = np.unique(np.concatenate([v for _, v, _ in entries]), return_inverse=True)
-        total = np.zeros(len(keys), np.int64)
-        np.add.at(total, where, np.concatenate([c for _, _, c in entries]))
+        _, total, where, sizes = _bucket_table(batches)
         at = 0
-        for block, values, _ in entries:
-            yield pa.RecordBatch.from_arrays([pa.array([block]), pa.array([key[0].as_py()], pa.int32()), pa.array([packed_counts(total[where[at : at + len(values)]])], pa.binary())], names=["block", "bucket", "totals"])
-            at += len(values)
+        for block, n in sizes:
+            yield pa.RecordBatch.from_arrays([pa.array([block]), pa.array([key[0].as_py()], pa.int32()), pa.array([packed_counts(total[where[at : at + n]])], pa.binary())], names=["block", "bucket", "totals"])
+            at += n
+
+    return _dealt(requests, buckets).applyInArrow(run, "block string, bucket int, totals binary")
+
+
+def count_tables(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", min_count: int = MIN_COUNT) -> DataFrame:
+    """The n-gram counts of all texts as rows (ngram: the hash, n) from ``min_count`` occurrences on."""
+    path = scratch_path(docs.sparkSession, "lm-blocks")
+    buckets = bucket_count(docs, text_column)
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, total, _, _ = _bucket_table(batches)
+        some = total >= min_count
+        yield pa.RecordBatch.from_arrays([pa.array(keys[some].view(np.int64)), pa.array(total[some])], names=["ngram", "n"])
+
+    out = written(_dealt(exploded(docs, path, buckets, id_column, text_column), buckets).applyInArrow(run, "ngram long, n long"), "ngram-counts")
+    forget_path(docs.sparkSession, path)
+    return out
+
 
-    return requests.groupBy("bucket").applyInArrow(run, "block string, bucket int, totals binary")
+def bucket_count(docs: DataFrame, text_column: str = "text") -> int:
+    size = docs.agg(F.sum(F.octet_length(text_column))).first()[0] or 0  # one number
+    return max(shuffle_partitions(docs.sparkSession), -(-size // BUCKET_BYTES))
 
 
-def scored(totals: DataFrame, path: str, buckets: int, kind: str, id_column: str, text_column: str) -> DataFrame:
+def scored(totals: DataFrame, path: str, buckets: int, kind: str, id_column: str, text_column: str, min_count: int = MIN_COUNT) -> DataFrame:
     """Of each document: words, the sum of logarithms without the corpus size, and the words scored by single words."""
 
     def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -186,22 +222,23 @@ def scored(totals: DataFrame, path: str, buckets: int, kind: str, id_column: str
             c[x != 0] = counts[where[at : at + n]]
             of.append(c)
             at += n
-        value, single = _word_scores(of, g)
+        value, single = _word_scores(of, g, min_count)
         n = len(first) - 1
         doc = np.repeat(np.arange(n), np.diff(first))
         sums, alone = np.bincount(doc, weights=value, minlength=n), np.bincount(doc[single], minlength=n)
         ids = rows.column(id_column).combine_chunks()
         yield pa.RecordBatch.from_arrays([ids, pa.array(np.diff(first)), pa.array(sums), pa.array(alone.astype(np.int64))], names=[id_column, "n_words", "part", "n_single"])
 
-    return totals.groupBy("block").applyInArrow(run, f"`{id_column}` {kind}, n_words long, part double, n_single long")
+    tasks = max(shuffle_partitions(totals.sparkSession), buckets * BUCKET_BYTES // (BLOCK_BYTES * _BLOCKS_A_TASK))
+    return totals.repartition(tasks, "block").groupBy("block").applyInArrow(run, f"`{id_column}` {kind}, n_words long, part double, n_single long")
 
 
-def _word_scores(counts: list[np.ndarray], g: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+def _word_scores(counts: list[np.ndarray], g: list[np.ndarray], min_count: int = MIN_COUNT) -> tuple[np.ndarray, np.ndarray]:
     """Logarithm of each word's score (without the corpus size where a single word decides), and where it does."""
     n = len(counts[0])
     value, open_, penalty = np.zeros(n), np.ones(n, dtype=bool), np.zeros(n)
     for k in range(ORDER - 1, 0, -1):
-        seen = open_ & (counts[k] >= MIN_COUNT)
+        seen = open_ & (counts[k] >= min_count)
         context = np.zeros(n, np.int64)
         context[1:] = counts[k - 1][:-1]
         value[seen] = np.log(counts[k][seen] / context[seen]) + penalty[seen]
@@ -211,16 +248,17 @@ def _word_scores(counts: list[np.ndarray], g: list[np.ndarray]) -> tuple[np.ndar
     return value, open_
 
 
-def backoff_scores(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """id, n_words, log_score (sum over the words) and mean_log_score of each document."""
+def backoff_scores(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", min_count: int = MIN_COUNT) -> DataFrame:
+    """id, n_words, mean_log_score (a word) and log_score (the sum over the words) of each document."""
     spark = docs.sparkSession
     path = scratch_path(spark, "lm-blocks")
-    buckets = shuffle_partitions(spark) * _BUCKETS_A_PARTITION
+    buckets = bucket_count(docs, text_column)
     requests = exploded(docs, path, buckets, id_column, text_column)
-    parts = written(scored(counted(requests), path, buckets, docs.schema[id_column].dataType.simpleString(), id_column, text_column), "lm-parts")
+    parts = written(scored(counted(requests, buckets), path, buckets, docs.schema[id_column].dataType.simpleString(), id_column, text_column, min_count), "lm-parts")
+    forget_path(spark, path)
     total = parts.agg(F.sum("n_words")).first()[0] or 1  # one number
     log_score = F.col("part") - F.col("n_single") * F.log(F.lit(float(total)))
-    return parts.select(id_column, "n_words", F.round(log_score, 4).alias("log_score"), F.round(F.when(F.col("n_words") > 0, log_score / F.col("n_words")).otherwise(F.lit(0.0)), 5).alias("mean_log_score"))
+    return parts.select(id_column, "n_words", F.round(F.when(F.col("n_words") > 0, log_score / F.col("n_words")).otherwise(F.lit(0.0)), 5).alias("mean_log_score"), F.round(log_score, 4).alias("log_score"))
 
 
 def op9_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -50,9 +50,33 @@ def test_brute_force(spark, monkeypatch, size):
     df = spark.createDataFrame([(i, t, 1) for i, t in rows], "doc_id long, text string, block int").repartition(3)
     got = sorted(map(tuple, lm.backoff_scores(df).collect()))
     assert [g[:2] for g in got] == [b[:2] for b in brute(rows)]
-    assert all(abs(x - y) < 2e-4 for g, b in zip(got, brute(rows)) for x, y in zip(g[2:], b[2:]))
+    assert all(abs(x - y) < 2e-4 for g, b in zip(got, brute(rows)) for x, y in zip(g[2:], (b[3], b[2])))
     assert lm.backoff_scores(df.limit(0)).count() == 0
 
 
 def test_oracle(spark, sf_dir):
     assert_equal(lm.op9_backoff(spark, sf_dir), sf_dir, lm.ORACLE)
+
+
+def test_count_tables(spark, monkeypatch):
+    monkeypatch.setattr(lm, "BLOCK_BYTES", 300)
+    texts = ["a b a b a B c", "the " * 700, "a b c d", "a b c d", None, ""]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    c = Counter(tuple(w[k : k + n]) for w in ((t or "").lower().split() for t in texts) for n in (1, 2, 3) for k in range(len(w) - n + 1))
+    for least in (1, 2):
+        assert sorted(r.n for r in lm.count_tables(df, min_count=least).collect()) == sorted(n for n in c.values() if n >= least)
+    assert lm.count_tables(df.limit(0)).count() == 0
+
+
+def test_single_occurrences_can_count(spark, monkeypatch):
+    monkeypatch.setattr(lm, "MIN_COUNT", 1)
+    rows = [(1, "a b c"), (2, "a b d"), (3, "x y")]
+    got = sorted((r.doc_id, r.log_score) for r in lm.backoff_scores(spark.createDataFrame(rows, "doc_id long, text string"), min_count=1).collect())
+    assert all(abs(s - b[2]) < 2e-4 for (_, s), b in zip(got, brute(rows)))
+
+
+def test_more_partitions_for_more_text(spark, monkeypatch):
+    monkeypatch.setattr(lm, "BUCKET_BYTES", 64)
+    df = spark.createDataFrame([(i, "some words here and there " * 20) for i in range(40)], "doc_id long, text string")
+    assert lm.bucket_count(df) == 40 * 26 * 20 // 64 + 1 > 300
+    assert sorted(map(tuple, lm.backoff_scores(df).collect()))[0][1] == 100
