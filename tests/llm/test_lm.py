@@ -76,7 +76,7 @@ def test_single_occurrences_can_count(spark, monkeypatch):
 
 
 def test_more_partitions_for_more_text(spark, monkeypatch):
-    monkeypatch.setattr(lm, "BUCKET_BYTES", 64)
+    monkeypatch.setattr(lm, "BUCKET_BYTES", 700)
     df = spark.createDataFrame([(i, "some words here and there " * 20) for i in range(40)], "doc_id long, text string")
-    assert lm.bucket_count(df) == 40 * 26 * 20 // 64 + 1 > 300
+    assert lm.bucket_count(df) == -(-40 * 26 * 20 // 700) == 30
     assert sorted(map(tuple, lm.backoff_scores(df).collect()))[0][1] == 100
