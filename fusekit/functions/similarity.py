@@ -10,6 +10,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
+
+from fusekit.session import written
 
 
 def edit_similarity(a: Column, b: Column) -> Column:
@@ -66,14 +69,65 @@ def similarity(kind: T.DataType, a: Column, b: Column) -> Column:
     """The measure for a type: edit distance for text, relative for numbers and times, equality for truth values."""
     if is_number(kind):
         return number_similarity(a, b)
-    if isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType)):
-        days = lambda c: F.unix_micros(c.cast("timestamp")) / 86_400_000_000.0
-        return number_similarity(days(a), days(b))
+    if is_time(kind):
+        return number_similarity(as_number(kind, a), as_number(kind, b))
     if isinstance(kind, T.BooleanType):
         return (a == b).cast("double")
     return edit_similarity(a.cast("string"), b.cast("string"))
 
 
+def as_number(kind: T.DataType, c: Column) -> Column:
+    """Numbers and times on the scale of their similarity."""
+    return F.unix_micros(c.cast("timestamp")) / 86_400_000_000.0 if is_time(kind) else c.cast("double")
+
+
+def is_time(kind: T.DataType) -> bool:
+    return isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType))
+
+
+def number_bucket(x: Column, tau: float) -> Column:
+    """A whole number for each sign and range of magnitudes: similar numbers' differ by 1 at most, the signs not at all."""
+    width = -math.log(tau) * (1 + 1e-9) if tau < 1 else 1e-9
+    return F.when(x == 0, F.lit(0)).otherwise(F.signum(x) * (F.floor(F.log(F.abs(x)) / width) + F.lit(1 << 40))).cast("long")
+
+
+_EDGE = 1e-9
+
+
+def count_similar_numbers(counts: DataFrame, tau: float) -> DataFrame:
+    """``counts(v double, c)`` of distinct numbers -> (v, n): rows whose number has similarity at least ``tau``.
+
+    The similar numbers of one lie in a range, whose count is the difference of two running sums over the
+    order of all numbers: no pair is made. The order is cut in ranges, each with the sums of those before it,
+    so no task sorts everything. Numbers within a billionth of a range's ends, where rounding decides, are
+    met and compared.
+    """
+    given = counts.filter(F.col("v").isNotNull() & ~F.isnan("v") & (F.abs("v") < F.lit(float("inf"))))
+    if tau >= 1 - 10 * _EDGE:
+        return given.select("v", F.col("c").alias("n"))
+    zero = given.filter("v = 0").select("v", F.col("c").alias("n"))
+    rest = given.filter("v <> 0").select("v", "c", F.signum("v").alias("g"), F.abs("v").alias("m"))
+    events = [
+        rest.select("g", F.col("m").alias("x"), F.lit(1).alias("o"), "c", F.lit(None).cast("double").alias("v")),
+        rest.select("g", (F.col("m") * tau * (1 + _EDGE)).alias("x"), F.lit(0).alias("o"), F.lit(0).cast("long").alias("c"), "v"),
+        rest.select("g", (F.col("m") / tau * (1 - _EDGE)).alias("x"), F.lit(2).alias("o"), F.lit(0).cast("long").alias("c"), "v"),
+    ]
+    every = events[0].unionByName(events[1]).unionByName(events[2])
+    ranged = written(every.repartitionByRange("g", "x", "o", "v").withColumn("_part", F.spark_partition_id()), "number-ranges")
+    sizes = ranged.groupBy("_part").agg(F.sum("c").alias("_n"))
+    before = sizes.select("_part", F.coalesce(F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))  # a row a range
+    upto = F.sum("c").over(Window.partitionBy("_part").orderBy("g", "x", "o").rowsBetween(Window.unboundedPreceding, 0))
+    summed = ranged.join(F.broadcast(before), "_part").select("v", "o", (upto + F.col("_before")).alias("t")).filter("v IS NOT NULL")
+    sure = summed.groupBy("v").agg(F.sum(F.when(F.col("o") == 2, F.col("t")).otherwise(-F.col("t"))).alias("n"))
+    key = lambda x: F.floor(F.log(x) / (4 * _EDGE))
+    ends = F.array((F.col("m") * tau).alias("e"), F.col("m") / tau)
+    asked = rest.select(F.col("v").alias("u"), "g", F.col("m").alias("mine"), F.posexplode(ends).alias("side", "e")).select("*", F.explode(F.transform(F.array(F.lit(-1), F.lit(0), F.lit(1)), lambda i: key(F.col("e")) + i)).alias("k"))
+    met = asked.join(rest.withColumn("k", key(F.col("m"))), ["g", "k"])
+    outside = F.when(F.col("side") == 0, F.col("m") < F.col("mine") * tau * (1 + _EDGE)).otherwise(F.col("m") > F.col("mine") / tau * (1 - _EDGE))
+    edge = met.filter(outside & (number_similarity(F.col("u"), F.col("v")) >= tau)).groupBy(F.col("u").alias("v")).agg(F.sum("c").alias("n"))
+    return sure.unionByName(edge).unionByName(zero).groupBy("v").agg(F.sum("n").alias("n"))
+
+
 def _segments(size: int, parts: int) -> list[tuple[int, int]]:
     """Start and length of ``parts`` nearly equal segments."""
     short, out, at = size // parts, [], 0

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from fusekit.functions.similarity import is_number, similar_numbers, similar_strings, similarity
+from fusekit.functions.similarity import as_number, count_similar_numbers, is_number, is_time, number_bucket, similar_numbers, similar_strings, similarity
 from fusekit.operators.components import connected_components
 from fusekit.operators.fuse import OBJECT_ID, data_columns
 from fusekit.operators.resolve import SOURCE, TUPLE
@@ -111,6 +111,8 @@ def value_pairs(df: DataFrame, attr: Attribute, mode: str = "banded") -> DataFra
     if mode == "hard":
         return values.select(F.col("v").alias("u"), "v", F.lit(1.0).alias("s"))
     if mode == "exact":
+        if (n := values.count()) > 20_000:
+            raise ValueError(f"{n} distinct values make {n * n} comparisons; more than 20000 values need the banded mode")
         return values.select(F.col("v").alias("u")).join(values, similarity(kind, F.col("u"), F.col("v")) >= attr.tau).select("u", "v", similarity(kind, F.col("u"), F.col("v")).alias("s"))
     if is_number(kind):
         return similar_numbers(values, attr.tau)
@@ -128,6 +130,12 @@ def soft_idf(df: DataFrame, attr: Attribute, n: int, mode: str = "banded", pairs
     """(value, n_similar, w): ln(N / number of rows whose value is similar), never below 0."""
     column = F.explode(F.array_distinct(attr.name)) if attr.is_set else F.col(attr.name)
     counts = df.select(column.alias("v")).filter("v IS NOT NULL").groupBy("v").agg(F.count("*").alias("c"))
+    kind = counts.schema["v"].dataType
+    if pairs is None and mode == "banded" and (is_number(kind) or is_time(kind)):
+        counts = counts.withColumn("x", as_number(kind, F.col("v")))
+        found = count_similar_numbers(counts.groupBy(F.col("x").alias("v")).agg(F.sum("c").alias("c")), attr.tau).withColumnRenamed("v", "x")
+        total = counts.join(found, "x").select(F.col("v").alias("value"), F.col("n").alias("n_similar"))
+        return total.select("value", "n_similar", F.greatest(F.log(F.lit(n) / F.col("n_similar")), F.lit(0.0)).alias("w"))
     pairs = value_pairs(df, attr, mode) if pairs is None else pairs
     total = pairs.join(counts, "v").groupBy(F.col("u").alias("value")).agg(F.sum("c").alias("n_similar"))
     return total.select("value", "n_similar", F.greatest(F.log(F.lit(n) / F.col("n_similar")), F.lit(0.0)).alias("w"))
@@ -149,7 +157,10 @@ def weighted(df: DataFrame, config: Config, mode: str = "banded", pairs: dict[st
             out = out.join(lists, TUPLE, "left")
         else:
             out = out.join(idf.select(F.col("value").alias(a.name), F.col("w").alias(f"{a.name}__w")), a.name, "left")
-    return out.select(*df.columns, *[f"{a.name}__w" for a in config.attributes])
+    # a value that is similar to none, not even itself (not a number), weighs nothing
+    single = {a.name for a in config.single}
+    weight = lambda a: F.when(F.col(a).isNotNull(), F.coalesce(f"{a}__w", F.lit(0.0))).alias(f"{a}__w") if a in single else F.col(f"{a}__w")
+    return out.select(*df.columns, *[weight(a.name) for a in config.attributes])
 
 
 # ---- measure and bound over pairs
@@ -338,63 +349,110 @@ def all_pairs(rows: DataFrame, config: Config, limit: int = 50_000) -> DataFrame
     return left.join(F.broadcast(right), F.col("id1") < F.col("id2"))  # at most ``limit`` rows
 
 
-def _minimal_sets(config: Config, low: dict[str, float], high: dict[str, float], given: list[Attribute]) -> list[tuple[Attribute, ...]]:
-    """The least sets of attributes whose similarity could make a pair possible, if ``given`` are comparable."""
+def _minimal_sets(theta: float, low: dict[str, float], high: dict[str, float]) -> list[tuple[str, ...]]:
+    """The least sets of attributes whose similarity could make a pair possible, if all of these are comparable."""
     from itertools import combinations
 
-    out: list[tuple[Attribute, ...]] = []
-    for size in range(1, len(given) + 1):
-        for some in combinations(given, size):
+    out: list[tuple[str, ...]] = []
+    for size in range(1, len(low) + 1):
+        for some in combinations(low, size):
             if any(set(x) <= set(some) for x in out):
                 continue
-            rest = sum(low[a.name] for a in given if a not in some)
-            most = sum(high[a.name] for a in some)
-            if most >= config.theta_poss * (most + rest):
+            rest = sum(low[a] for a in low if a not in some)
+            most = sum(high[a] for a in some)
+            if most > 0 and most >= theta * (most + rest) - 1e-9:
                 out.append(some)
     return out
 
 
+_PROFILES = 96
+
+
+def _profiled(rows: DataFrame, config: Config) -> tuple[DataFrame, list]:
+    """The rows with ``_p``, which stands for the attributes that a row gives and the ranges of their weights; and
+    of each such profile its number, its rows and the attributes' least and largest weights."""
+    step = 0.5
+    while True:
+        code = F.lit(0).cast("long")
+        for a in config.attributes:
+            level = F.lit(1) if a.is_set else 1 + F.least(F.floor(F.col(f"{a.name}__w") / step), F.lit(61))
+            code = code * 64 + F.when(F.col(a.name).isNull(), 0).otherwise(level)
+        marked = rows.withColumn("_p", code)
+        weight = lambda a: F.aggregate(f"{a.name}__w", F.lit(0.0), lambda x, y: x + y) if a.is_set else F.col(f"{a.name}__w")
+        cells = [F.struct(F.min(weight(a)).alias("low"), F.max(weight(a)).alias("high")).alias(a.name) for a in config.attributes]
+        found = marked.groupBy("_p").agg(F.count("*").alias("_n"), *cells).limit(_PROFILES + 1).collect()
+        if len(found) <= _PROFILES or step > 64:
+            return marked, found
+        step *= 2
+
+
 def blocked_pairs(rows: DataFrame, config: Config, pairs: dict[str, DataFrame]) -> DataFrame:
     """Candidate pairs (id1, id2) that lose none with sim >= theta_poss > 0.
 
-    Such a pair is similar in enough weight. For each pattern of attributes that both rows give, the least
-    sets of attributes that could carry this follow from the ranges of the weights. Each set is one join:
-    rows with similar values of its most selective attribute, and the others' similarity as a condition.
+    Such a pair is similar in enough weight. Rows are put in profiles by the attributes they give and by how
+    much these weigh. For each two profiles, the least sets of attributes that could carry a pair follow from
+    the ranges of the weights: a rare name on both sides that differs can't be outweighed by a nation. Each set
+    is one equi-join on keys of all its attributes: similar strings from ``pairs``, magnitudes of numbers, any
+    two elements of sets, and the profiles.
     """
-    config_single = config.single
-    if config.sets:
-        raise ValueError("set-valued attributes have no lossless blocks here; use the filtered mode")
-    ranges = rows.agg(*[F.struct(F.min(f"{a.name}__w").alias("low"), F.max(f"{a.name}__w").alias("high"), F.count_distinct(a.name).alias("kinds")).alias(a.name) for a in config_single]).first()
-    low = {a.name: ranges[a.name]["low"] or 0.0 for a in config_single}
-    high = {a.name: ranges[a.name]["high"] or 0.0 for a in config_single}
-    kinds = {a.name: ranges[a.name]["kinds"] for a in config_single}
-    pattern = _sum([F.when(F.col(a.name).isNotNull(), F.lit(float(1 << i))).otherwise(0.0) for i, a in enumerate(config_single)]).cast("int")
-    seen = [r[0] for r in rows.select(pattern.alias("p")).distinct().collect()]  # few patterns
-    work: dict[tuple[Attribute, ...], set[int]] = {}
-    for common in {p & q for p in seen for q in seen}:
-        given = [a for i, a in enumerate(config_single) if common >> i & 1]
-        for some in _minimal_sets(config, low, high, given):
-            work.setdefault(some, set()).add(common)
-    marked = rows.withColumn("_p", pattern)
+    marked, profiles = _profiled(rows, config)
+    attributes = {a.name: a for a in config.attributes}
+    work: dict[tuple[str, ...], set[tuple[int, int]]] = {}
+    known: dict[tuple, list[tuple[str, ...]]] = {}
+    for i, x in enumerate(profiles):
+        for y in profiles[i:]:
+            given = [c for c in attributes if x[c]["low"] is not None and y[c]["low"] is not None]
+            low = {c: 0.0 if attributes[c].is_set else min(x[c]["low"], y[c]["low"]) for c in given}
+            high = {c: min(x[c]["high"], y[c]["high"]) for c in given}
+            key = (tuple(low.items()), tuple(high.values()))
+            if key not in known:
+                known[key] = _minimal_sets(config.theta_poss - 1e-6, low, high)  # sim is rounded
+            for some in known[key]:
+                work.setdefault(some, set()).update({(x["_p"], y["_p"]), (y["_p"], x["_p"])})
+    sizes = {p["_p"]: p["_n"] for p in profiles}
     out = None
-    for some, commons in work.items():
-        lead = max(some, key=lambda a: kinds[a.name])
-        others = [a for a in some if a is not lead]
-        cols = [TUPLE, "_p", *(a.name for a in some)]
-        x = marked.filter(F.col(lead.name).isNotNull()).select(*[F.col(c).alias(f"x_{c}") for c in cols])
-        y = marked.filter(F.col(lead.name).isNotNull()).select(*[F.col(c).alias(f"y_{c}") for c in cols])
-        near = pairs[lead.name].select("u", "v")
-        met = x.join(near, F.col(f"x_{lead.name}") == F.col("u")).join(y, F.col("v") == F.col(f"y_{lead.name}"))
-        met = met.filter(F.col(f"x_{TUPLE}") < F.col(f"y_{TUPLE}")).filter(F.col("x__p").bitwiseAND(F.col("y__p")).isin(sorted(commons)))
-        for a in others:
-            met = met.filter(similarity(rows.schema[a.name].dataType, F.col(f"x_{a.name}"), F.col(f"y_{a.name}")) >= a.tau)
-        found = met.select(F.col(f"x_{TUPLE}").alias("id1"), F.col(f"y_{TUPLE}").alias("id2"))
+    for some, met in sorted(work.items()):
+        found = _block(marked, [attributes[c] for c in some], met, sizes, pairs)
         out = found if out is None else out.unionByName(found)
     if out is None:
         return rows.select(F.col(TUPLE).alias("id1"), F.col(TUPLE).alias("id2")).limit(0)
     return out.distinct()
 
 
+def _block(marked: DataFrame, some: list[Attribute], met: set[tuple[int, int]], sizes: dict[int, int], pairs: dict[str, DataFrame]) -> DataFrame:
+    """Pairs of rows, of profiles that may meet, that are similar in all of the attributes."""
+    partners: dict[int, list[int]] = {}
+    for p, q in sorted(met):
+        partners.setdefault(p, []).append(q)
+    taking = marked.filter(F.col("_p").isin(sorted(partners)))
+    x = taking.select(F.col(TUPLE).alias("id1"), F.col("_p").alias("_px"), *[F.col(a.name).alias(f"x{i}") for i, a in enumerate(some)])
+    y = taking.select(F.col(TUPLE).alias("id2"), F.col("_p").alias("_py"), *[F.col(a.name).alias(f"y{i}") for i, a in enumerate(some)])
+    on, exact = [], F.lit(True)
+    for i, a in enumerate(some):
+        if a.is_set:
+            x, y = x.withColumn(f"x{i}", F.explode(F.array_distinct(f"x{i}"))), y.withColumn(f"y{i}", F.explode(F.array_distinct(f"y{i}")))
+        kind = x.schema[f"x{i}"].dataType
+        if is_number(kind) or is_time(kind):
+            x = x.withColumn(f"k{i}", number_bucket(as_number(kind, F.col(f"x{i}")), a.tau))
+            k = number_bucket(as_number(kind, F.col(f"y{i}")), a.tau)
+            y = y.withColumn(f"k{i}", F.explode(F.when(k == 0, F.array(k)).otherwise(F.array(k - 1, k, k + 1))))
+            exact = exact & (similarity(kind, F.col(f"x{i}"), F.col(f"y{i}")) >= a.tau)
+        elif a.name in pairs:
+            near = pairs[a.name].select(F.col("u").alias(f"x{i}"), F.col("v").alias(f"k{i}"))
+            x, y = x.join(near, f"x{i}"), y.withColumn(f"k{i}", F.col(f"y{i}"))
+        else:
+            x, y = x.withColumn(f"k{i}", F.col(f"x{i}")), y.withColumn(f"k{i}", F.col(f"y{i}"))
+        on.append(f"k{i}")
+    spread = sum(sizes[p] * len(q) for p, q in partners.items()) / max(1, sum(sizes[p] for p in partners))
+    allowed = x.sparkSession.createDataFrame(sorted(met), "_px long, _py long")  # at most _PROFILES squared
+    if spread <= 12:  # else nearly all may meet: the attributes' keys select, and profiles are looked at afterwards
+        x, on = x.join(F.broadcast(allowed), "_px"), [*on, "_py"]
+        joined = x.join(y, on)
+    else:
+        joined = x.join(y, on).join(F.broadcast(allowed), ["_px", "_py"], "left_semi")
+    return joined.filter((F.col("id1") < F.col("id2")) & exact).select("id1", "id2")
+
+
 def sorted_neighborhood(rows: DataFrame, key: Column | str, window: int = 5) -> DataFrame:
     """Pairs of rows within a window of the order by ``key``: the classic domain-dependent method.
 
@@ -467,10 +525,11 @@ def compare(rows: DataFrame, config: Config, mode: str = "blocked", idf_mode: st
     others whose bound shows that they can't reach it.
     """
     kinds = {a.name: rows.schema[a.name].dataType for a in config.attributes}
-    near = {a.name: value_pairs(rows, a, idf_mode) for a in config.attributes} if config.weights != "uniform" or mode == "blocked" else {}
+    texts = [a for a in config.attributes if isinstance(kinds[a.name].elementType if a.is_set else kinds[a.name], T.StringType)]
+    near = {a.name: value_pairs(rows, a, "banded" if mode == "blocked" else idf_mode) for a in texts} if config.weights != "uniform" or mode == "blocked" else {}
     if mode == "blocked":
         near = {k: written(v, "near") for k, v in near.items()}
-    ready = weighted(rows, config, idf_mode, near)
+    ready = weighted(rows, config, idf_mode, near if idf_mode == "banded" else {})
     if mode == "all":
         return pair_similarity(all_pairs(ready, config, **options), kinds, config).select("id1", "id2", "sim")
     if mode == "sorted_neighborhood":

@@ -315,8 +315,9 @@ def match_complex(a: DataFrame, b: DataFrame, id_a: str, id_b: str, seeds: DataF
 
 
 def match_crawl(catalog: SourceCatalog, start: tuple[str, str], k: int = 10, min_score: float = 0.3, min_table_score: float = 0.3) -> dict[tuple[str, str], list[Correspondence]]:
-    """Correspondences across whole schemas: from one matched pair of tables along foreign keys. A pair of
-    neighbours is matched on the rows that already found duplicates lead to, and only so few are read."""
+    """Correspondences across whole schemas: from one matched pair of tables along foreign keys, to the tables
+    that refer to them and to those that they refer to. A pair of neighbours is matched on the rows that
+    already found duplicates lead to, and only so few are read."""
     spark = catalog.spark
     key = lambda s: catalog.sources[s].key[0]
     a, b = start
@@ -335,9 +336,23 @@ def match_crawl(catalog: SourceCatalog, start: tuple[str, str], k: int = 10, min
             for f in catalog.foreign_keys:
                 if e.parent == x and f.parent == y and (e.child, f.child) not in found:
                     queue.append((e.child, f.child, _child_pairs(spark, catalog, e, f, pairs, k)))
+                if e.child == x and f.child == y and (e.parent, f.parent) not in found:
+                    queue.append((e.parent, f.parent, _parent_pairs(catalog, e, f, pairs, k)))
     return found
 
 
+def _parent_pairs(catalog: SourceCatalog, e, f, pairs: DataFrame, k: int) -> DataFrame:
+    """The rows that both sides of duplicates refer to, those of most duplicates first."""
+    ka, kb = catalog.sources[e.child].key[0], catalog.sources[f.child].key[0]
+    few = F.broadcast(pairs.select("id_a", "id_b"))
+    left = catalog.frame(e.child).select(F.col(ka).alias("id_a"), F.col(e.columns[0]).alias("parent_a")).join(few, "id_a")
+    both = left.join(F.broadcast(catalog.frame(f.child).join(few.select(F.col("id_b").alias(kb)).distinct(), kb, "left_semi").select(F.col(kb).alias("id_b"), F.col(f.columns[0]).alias("parent_b"))), "id_b")  # of a few pairs
+    counts = both.filter("parent_a IS NOT NULL AND parent_b IS NOT NULL").groupBy(F.col("parent_a").alias("id_a"), F.col("parent_b").alias("id_b")).agg(F.count("*").cast("double").alias("score"))
+    top = counts.orderBy(F.desc("score"), "id_a", "id_b").limit(k).collect()  # k rows
+    kinds = ", ".join(f"{c.name} {c.dataType.simpleString()}" for c in counts.schema)
+    return catalog.spark.createDataFrame([(*r, i) for i, r in enumerate(top, 1)], f"{kinds}, rank int")
+
+
 def _child_pairs(spark, catalog: SourceCatalog, e, f, pairs: DataFrame, k: int) -> DataFrame:
     """The most similar pairs of child rows below parents that are duplicates."""
     ka, kb = catalog.sources[e.child].key[0], catalog.sources[f.child].key[0]
@@ -412,3 +427,79 @@ def match_children(catalog: SourceCatalog, a: str, b: str, k: int = 10, min_scor
             if score >= min_table_score:
                 out.append(ChildGroup(x, y, tuple(corr), round(score, 6)))
     return out
+
+
+@dataclass(frozen=True)
+class ChildTable:
+    """A child table's part in a class of corresponding ones: its source, its reference to that, and its columns
+    by their common names."""
+
+    source: str
+    table: str
+    reference: str
+    columns: tuple[tuple[str, str], ...]
+
+
+def child_classes(catalog: SourceCatalog, sources: list[str], **options) -> list[list[ChildTable]]:
+    """The sources' children, every two sources' matched, and classes of them by transitive closure over the
+    matches, tables as well as attributes. Common names are those of the first table. References aren't
+    attributes: what they refer to is already compared."""
+    refers = {(f.parent, f.child): f.columns[0] for f in catalog.foreign_keys}
+    order = [(s, t) for s in sources for t in catalog.children(s)]
+    leader: dict = {}
+
+    def find(x):
+        leader.setdefault(x, x)
+        while leader[x] != x:
+            x = leader[x]
+        return x
+
+    def unite(x, y) -> None:
+        x, y = find(x), find(y)
+        if x != y:
+            leader[max(x, y, key=rank)] = min(x, y, key=rank)
+
+    place = {table: i for i, table in enumerate(order)}
+
+    def rank(x):
+        return (place[x[:2]], x[2:])
+
+    for a, b in combinations(sources, 2):
+        for g in match_children(catalog, a, b, **options):
+            unite((a, g.left), (b, g.right))
+            for c in g.correspondences:
+                if len(c.left) == len(c.right) == 1 and c.left[0] != refers[a, g.left] and c.right[0] != refers[b, g.right]:
+                    unite((a, g.left, c.left[0]), (b, g.right, c.right[0]))
+    classes: dict = {}
+    for table in order:
+        classes.setdefault(find(table), []).append(table)
+    out = []
+    for tables in classes.values():
+        members = []
+        for source, table in tables:
+            mine = [x for x in list(leader) if x[:2] == (source, table) and len(x) == 3]
+            columns = tuple(sorted((find(x)[2], x[2]) for x in mine))
+            if columns:
+                members.append(ChildTable(source, table, refers[source, table], columns))
+        if len(members) > 1:
+            out.append(members)
+    return out
+
+
+def with_child_sets(rows: DataFrame, catalog: SourceCatalog, classes: list[list[ChildTable]], tuple_id: str = "tuple_id") -> tuple[DataFrame, list[str]]:
+    """The integrated rows with a set of canonical texts for each common attribute of each class of children."""
+    from fusekit.operators.detect import child_descriptions
+
+    names: list[str] = []
+    for members in classes:
+        kids = None
+        common = sorted({c for m in members for c, _ in m.columns})
+        for m in members:
+            df, own = catalog.frame(m.table), dict(m.columns)
+            cells = [F.when(F.col(own[c]).isNotNull(), cell_text(df, own[c])).alias(c) if c in own else F.lit(None).cast("string").alias(c) for c in common]
+            part = df.select(F.concat_ws(":", F.lit(m.source), F.col(m.reference).cast("string")).alias("_parent"), *cells)
+            kids = part if kids is None else kids.unionByName(part)
+        new = {f"{members[0].table}_{c}": c for c in common}
+        rows = child_descriptions(rows, kids, tuple_id, "_parent", new)
+        names += new
+    return rows, names

@@ -10,7 +10,7 @@ from fusekit.operators.fuse import OBJECT_ID, fuse
 from fusekit.operators.match import edit_many, match
 from fusekit.operators.resolve import Resolver
 from fusekit.operators.transform import Correspondence, integrate
-from fusekit.plans.statement import detection_config
+from fusekit.plans.statement import detection_config, with_related
 from fusekit.session import written
 from fusekit.sources.catalog import SourceCatalog
 
@@ -44,7 +44,9 @@ class FusionSession:
         """The classified pairs: sure, possible and (compared) non-duplicates, after the user's decisions."""
         rows = self.rows if self.rows is not None else self.transform()
         keys = [self._key(s) for s in self.sources]
-        self.config = config or detection_config(rows, [c for c in rows.columns if c in keys or "__" in c])
+        self.config = config
+        if config is None:
+            rows, self.config = with_related(rows, self.catalog, self.sources, detection_config(rows, [c for c in rows.columns if c in keys or "__" in c]))
         pairs = written(classify(compare(rows, self.config, mode), self.config.theta_sure, self.config.theta_poss), "classified")
         self.classified = apply_decisions(pairs, decisions) if decisions is not None else pairs
         return self.classified

@@ -190,3 +190,56 @@ def test_seeds_are_the_best_by_all_tokens(spark):
     assert [(r.id_a, r.id_b, r.score) for r in got] == [(i, i, 1.0) for i in range(5)]
     few = spark.createDataFrame([(i, f"v{i % 2}") for i in range(200)], "id long, text string")
     assert [(r.id_a, r.id_b, r.score) for r in M.seed_candidates(few, few, "id", "id", 3).limit(3).collect()] == [(0, 0, 1.0), (0, 2, 1.0), (0, 4, 1.0)]
+
+
+def test_similar_numbers_are_counted_without_pairs(spark):
+    r = random.Random(8)
+    values = [0.0, -0.5, 0.5, 8.0, 10.0, 12.5, 12.0, 15.0, 4.0, 5.0] + [round(r.uniform(-50, 50), 1) for _ in range(150)] + [float(r.randint(-30, 30)) for _ in range(80)] + [10.0 ** r.uniform(-8, 8) for _ in range(40)]
+    for tau in (0.8, 0.9, 0.5, 1.0):
+        df = spark.createDataFrame([(v,) for v in [*values, None, float("nan"), float("inf")]], "n double").repartition(3)
+        got = {x.value: x.n_similar for x in D.soft_idf(df, D.Attribute("n", tau), len(values)).collect()}
+        near = lambda a, b: 1.0 if a == b == 0 else 1 - min(1.0, abs(a - b) / max(abs(a), abs(b)))
+        assert got == {a: sum(near(a, b) >= tau for b in values) for a in set(values)}, tau
+    days = spark.sql("SELECT date_add(DATE'1970-03-01', cast(id * 7 as int)) AS d FROM range(60)")
+    got = {x.value: x.n_similar for x in D.soft_idf(days, D.Attribute("d"), 60).collect()}
+    assert len(got) == 60 and all(n > 1 for n in got.values())
+
+
+def test_blocks_lose_no_pair_on_random_rows(spark):
+    """Nulls, frequent and rare values, numbers, sets: the same pairs as all comparisons give."""
+    for seed in range(3):
+        r = random.Random(seed)
+        word = lambda: "".join(r.choice("abcd") for _ in range(r.choice([1, 4, 8])))  # noqa: E731, B023
+        rows = []
+        for i in range(70):
+            name = r.choice([None, "smith", "smith", word() + " " + word(), word() + " " + word()])
+            rows.append((f"t{i:02}", name, r.choice([None, r.uniform(1, 99), 7.0, -7.0, 0.0]), r.choice([None, "x", "y"]), r.choice([None, [], sorted({word() for _ in range(r.randint(1, 3))})])))
+        for i in range(0, 40, 2):
+            old = rows[r.randrange(len(rows))]
+            rows.append((f"u{i:02}", old[1] and r.choice([old[1], old[1] + "a"]), old[2] and old[2] * r.choice([1, 1.1, 3]), old[3], old[4]))
+        df = spark.createDataFrame(rows, "tuple_id string, s string, n double, c string, k array<string>")
+        config = D.Config((*CONFIG.attributes, D.Attribute("k", 0.99, True)))
+        want = {(x.id1, x.id2): x.sim for x in D.compare(df, config, "all").collect() if x.sim >= 0.5}
+        assert want and want == {(x.id1, x.id2): x.sim for x in D.compare(df, config, "blocked").collect() if x.sim >= 0.5}
+
+
+def test_child_tables_are_classed_by_closure(spark, monkeypatch):
+    from fusekit.operators import match as M
+    from fusekit.operators.transform import Correspondence as C
+    from fusekit.sources.catalog import SourceCatalog
+
+    catalog = SourceCatalog(spark)
+    for s in "abc":
+        catalog.register(s, spark.createDataFrame([(1, "n")], "id long, name string"), "id")
+        catalog.register(f"{s}_kids", spark.createDataFrame([(1, 1, "toy", 2.5), (2, 1, None, None)], f"no long, {s}_ref long, {s}_what string, {s}_cost double"), "no")
+        catalog.relate(f"{s}_kids", f"{s}_ref", s, "id")
+    found = {("a", "b"): [C(("a_what",), ("b_what",)), C(("a_ref",), ("b_ref",))], ("b", "c"): [C(("b_what",), ("c_what",)), C(("b_cost",), ("c_cost",))], ("a", "c"): []}
+    monkeypatch.setattr(M, "match_children", lambda cat, x, y, **_: [M.ChildGroup(f"{x}_kids", f"{y}_kids", tuple(found[x, y]), 1.0)] if found[x, y] else [])
+    classes = M.child_classes(catalog, ["a", "b", "c"])
+    assert [[(m.table, m.reference, m.columns) for m in c] for c in classes] == [[
+        ("a_kids", "a_ref", (("a_what", "a_what"),)), ("b_kids", "b_ref", (("a_what", "b_what"), ("b_cost", "b_cost"))), ("c_kids", "c_ref", (("a_what", "c_what"), ("b_cost", "c_cost"))),
+    ]]
+    rows = spark.createDataFrame([("a:1", "n"), ("c:1", "n"), ("b:2", "n")], "tuple_id string, name string")
+    wide, names = M.with_child_sets(rows, catalog, classes)
+    assert names == ["a_kids_a_what", "a_kids_b_cost"]
+    assert {x.tuple_id: (x.a_kids_a_what, x.a_kids_b_cost) for x in wide.collect()} == {"a:1": (["toy"], []), "c:1": (["toy"], ["2.50"]), "b:2": (None, None)}
