@@ -77,7 +77,7 @@ def seed_candidates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 1
     ta, tb = tokens(a, id_a, cols_a), tokens(b, id_b, cols_b)
     df = document_frequency(ta, tb)
     wa, wb = tfidf(ta, df, n), tfidf(tb, df, n)
-    sampled = F.lit(True) if sample_tokens >= 1 else F.pmod(F.xxhash64("token"), F.lit(1 << 20)) < int(sample_tokens * (1 << 20))
+    sampled = F.lit(True) if sample_tokens >= 1 else F.conv(F.substring(F.md5("token"), 1, 5), 16, 10).cast("int") < int(sample_tokens * (1 << 20))
 
     def scored(pairs: DataFrame) -> DataFrame:
         full_a = pairs.select("id_a", "id_b").join(wa.select(F.col("tuple_id").alias("id_a"), "token", F.col("w").alias("x")), "id_a")

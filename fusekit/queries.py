@@ -99,13 +99,26 @@ def seed_pairs_shop(spark, sf_dir):
     return M.seed_candidates(source(spark, sf_dir, "shop_x"), source(spark, sf_dir, "shop_y"), "sku", "item_no", 50, overfetch=400).limit(50)
 
 
-@query("seed_pairs_sampled")
+def _ranked_sql(seeds: str, wanted: int, k: int) -> str:
+    """Of ``seeds`` (id_a, id_b, score) the best in which no record occurs twice, one after the other."""
+    return f"""ranked AS (SELECT *, row_number() OVER (ORDER BY score DESC, id_a, id_b) AS r FROM {seeds} QUALIFY r <= {wanted}),
+g AS (SELECT 0::BIGINT AS i, []::BIGINT[] AS ua, []::BIGINT[] AS ub, []::BIGINT[] AS picked UNION ALL
+SELECT r, CASE WHEN fits THEN list_append(ua, id_a) ELSE ua END, CASE WHEN fits THEN list_append(ub, id_b) ELSE ub END, CASE WHEN fits THEN list_append(picked, r) ELSE picked END
+FROM (SELECT g.*, ranked.r, id_a, id_b, NOT list_contains(ua, id_a) AND NOT list_contains(ub, id_b) AS fits FROM g JOIN ranked ON ranked.r = g.i + 1 WHERE len(picked) < {k})),
+one AS (SELECT r, row_number() OVER (ORDER BY r)::INT AS rank FROM (SELECT unnest(picked) AS r FROM (SELECT picked FROM g ORDER BY i DESC LIMIT 1))),
+best AS (SELECT id_a, id_b, score, rank FROM one JOIN ranked USING (r))"""
+
+
+_SAMPLED_SEEDS = _SEEDS.replace("greatest(50, n // 100)", "greatest(50, n // 100) AND ('0x' || substr(md5(x.token), 1, 5))::BIGINT < 314572")
+
+
+@query("seed_pairs_sampled", _tokens("crm_a", "crm_b", _TOKENS + _SAMPLED_SEEDS + " SELECT * FROM seeds ORDER BY score DESC, id_a, id_b LIMIT 50"))
 def seed_pairs_sampled(spark, sf_dir):
     """The variant for very large sources: a share of the rare tokens, by hash."""
     return M.seed_candidates(source(spark, sf_dir, "crm_a"), source(spark, sf_dir, "crm_b"), "a_id", "rec_no", 50, sample_tokens=0.3).limit(50)
 
 
-@query("seed_one_to_one")
+@query("seed_one_to_one", with_ctes("crm_a crm_b", "NEXT" + _TOKENS + _SEEDS + ", " + _ranked_sql("seeds", 400, 20) + " SELECT * FROM best", recursive=True))
 def seed_one_to_one(spark, sf_dir):
     return M.seed_duplicates(source(spark, sf_dir, "crm_a"), source(spark, sf_dir, "crm_b"), "a_id", "rec_no", 20)
 
@@ -151,29 +164,54 @@ def matrix_jaro_winkler_crm(spark, sf_dir):
     return _matrix(spark, sf_dir, "jaro_winkler")
 
 
-@query("assign_crm")
+def _assigned_sql(cells: str, left: list[str], right: list[str], least: float = 0.0, origin: str = "optimal") -> str:
+    """The assignment of most total weight among all, by trying each; ``cells`` are CTEs that end in m(left_attr, right_attr, score)."""
+    names = [f"x{i}" for i in range(len(left))]
+    each = ", ".join(f"(SELECT {i} AS i, r, coalesce(score, 0) AS score FROM rights LEFT JOIN m ON left_attr = '{a}' AND right_attr = r) {n}" for i, (a, n) in enumerate(zip(left, names)))
+    apart = " AND ".join(f"{a}.r <> {b}.r" for k, a in enumerate(names) for b in names[k + 1 :])
+    picks = ", ".join(f"struct_pack(l := '{a}', r := {n}.r, s := {n}.score)" for a, n in zip(left, names))
+    return f"""{cells}, rights AS (SELECT unnest({right!r}) AS r),
+top AS (SELECT [{picks}] AS p FROM {each} WHERE {apart} ORDER BY round({" + ".join(n + ".score" for n in names)}, 9) DESC, {" + ".join(f"{n}.score * {n}.score" for n in names)} DESC LIMIT 1)
+SELECT 'crm_a' AS left_src, [x.l] AS left_attrs, 'crm_b' AS right_src, [x.r] AS right_attrs, x.s AS score, '{origin}' AS origin FROM (SELECT unnest(p) AS x FROM top) WHERE x.s > 0 AND x.s >= {least}"""
+
+
+_LEV = "1 - levenshtein(wx.token, wy.token) / greatest(length(wx.token), length(wy.token))"
+_LEFT, _RIGHT = ["balance", "name", "nation", "segment"], ["client", "country_code", "industry", "saldo"]
+
+
+def _matrix_cells(seeds: int = 10) -> str:
+    whole = _matrix_sql(_LEV).replace("LIMIT 10)", f"LIMIT {seeds})")
+    at = whole.rindex("SELECT fx.attr AS left_attr")
+    return whole[:at].rstrip() + ", m AS (" + whole[at:] + ")"
+
+
+@query("assign_crm", _assigned_sql(_matrix_cells(), _LEFT, _RIGHT))
 def assign_crm(spark, sf_dir):
     return M.as_table(spark, M.assign(_matrix(spark, sf_dir, "lev")), "crm_a", "crm_b")
 
 
-@query("assign_greedy_crm")
+@query("assign_greedy_crm", _matrix_cells().replace("WITH ", "WITH RECURSIVE ", 1) + """, o AS (SELECT *, row_number() OVER (ORDER BY score DESC, left_attr, right_attr) AS r FROM m WHERE score > 0),
+h AS (SELECT 0::BIGINT AS i, []::VARCHAR[] AS l, []::VARCHAR[] AS t, []::BIGINT[] AS picked UNION ALL
+SELECT o.r, CASE WHEN fits THEN list_append(l, left_attr) ELSE l END, CASE WHEN fits THEN list_append(t, right_attr) ELSE t END, CASE WHEN fits THEN list_append(picked, o.r) ELSE picked END
+FROM (SELECT h.*, o.r, left_attr, right_attr, NOT list_contains(l, left_attr) AND NOT list_contains(t, right_attr) AS fits FROM h JOIN o ON o.r = h.i + 1) o)
+SELECT 'crm_a' AS left_src, [left_attr] AS left_attrs, 'crm_b' AS right_src, [right_attr] AS right_attrs, score, 'greedy' AS origin FROM o WHERE r IN (SELECT unnest(picked) FROM (SELECT picked FROM h ORDER BY i DESC LIMIT 1))""")
 def assign_greedy_crm(spark, sf_dir):
     return M.as_table(spark, M.assign(_matrix(spark, sf_dir, "lev"), "greedy"), "crm_a", "crm_b")
 
 
-@query("corr_pruned")
+@query("corr_pruned", _assigned_sql(_matrix_cells(), _LEFT, _RIGHT, 0.3))
 def corr_pruned(spark, sf_dir):
     return M.as_table(spark, M.prune(M.assign(_matrix(spark, sf_dir, "lev"))), "crm_a", "crm_b")
 
 
-@query("corr_edited")
+@query("corr_edited", _assigned_sql(_matrix_cells(), _LEFT, _RIGHT, 0.3) + " AND x.l <> 'segment' AND x.r <> 'industry' UNION ALL SELECT 'crm_a', ['segment'], 'crm_b', ['industry'], 1.0, 'user'")
 def corr_edited(spark, sf_dir):
     found = M.prune(M.assign(_matrix(spark, sf_dir, "lev")))
     edits = {"crm_b": {"drop": [(("segment",), ("industry",))], "add": [T.Correspondence(("segment",), ("industry",), 1.0)]}}
     return M.as_table(spark, M.edit_many({"crm_b": found}, edits)["crm_b"], "crm_a", "crm_b")
 
 
-@query("match_single_seed")
+@query("match_single_seed", _assigned_sql(_matrix_cells(1), _LEFT, _RIGHT, 0.3))
 def match_single_seed(spark, sf_dir):
     a, b = source(spark, sf_dir, "crm_a"), source(spark, sf_dir, "crm_b")
     return M.as_table(spark, M.match(a, b, "a_id", "rec_no", k=1), "crm_a", "crm_b")
@@ -209,12 +247,17 @@ def match_children_crm(spark, sf_dir):
     return spark.createDataFrame(rows, "left_table string, right_table string, score double, n_correspondences int")
 
 
-@query("match_labels_crm")
+_A5, _B5 = ["a_id", *_LEFT], ["client", "country_code", "industry", "rec_no", "saldo"]
+
+
+@query("match_labels_crm", _assigned_sql(f"WITH m AS (SELECT l AS left_attr, r AS right_attr, round(jaro_winkler_similarity(l, r), 6) AS score FROM (SELECT unnest({_A5!r}) AS l), (SELECT unnest({_B5!r}) AS r))", _A5, _B5, 0.4))
 def match_labels_crm(spark, sf_dir):
     return M.as_table(spark, M.match_labels(source(spark, sf_dir, "crm_a").schema, source(spark, sf_dir, "crm_b").schema, 0.4), "crm_a", "crm_b")
 
 
-@query("match_metadata_crm")
+@query("match_metadata_crm", _assigned_sql("""WITH a AS (SELECT * FROM (VALUES ('a_id', 'n', true, 0), ('name', 's', false, 1), ('nation', 'n', false, 2), ('balance', 'n', false, 3), ('segment', 's', false, 4)) v(l, k, key, i)),
+b AS (SELECT * FROM (VALUES ('rec_no', 'n', true, 0), ('client', 's', false, 1), ('industry', 's', false, 2), ('saldo', 'n', false, 3), ('country_code', 'n', false, 4)) v(r, k, key, i)),
+m AS (SELECT l AS left_attr, r AS right_attr, CASE WHEN a.k = b.k AND a.key = b.key THEN round(0.9 + 0.1 * (1 - abs(a.i / 5.0 - b.i / 5.0)), 6)::DOUBLE ELSE 0.0 END AS score FROM a, b)""", _A5, _B5, 0.3))
 def match_metadata_crm(spark, sf_dir):
     return M.as_table(spark, M.match_metadata(source(spark, sf_dir, "crm_a").schema, source(spark, sf_dir, "crm_b").schema, "a_id", "rec_no"), "crm_a", "crm_b")
 
@@ -222,18 +265,20 @@ def match_metadata_crm(spark, sf_dir):
 _LONG = """SELECT DISTINCT attr, v FROM (SELECT unnest([{names}]) AS attr, unnest([{values}]) AS v FROM {table}) WHERE v <> ''"""
 
 
-@query(
-    "value_overlap_crm",
-    with_ctes("crm_a crm_b", "NEXT x AS (" + _LONG.format(names="'a_id', 'name', 'nation', 'balance', 'segment'", values="cast(a_id AS varchar), lower(name), cast(nation AS varchar), cast(cast(balance AS decimal(18,2)) AS varchar), lower(segment)", table="crm_a") + "), y AS ("
+_OVERLAP = with_ctes(
+    "crm_a crm_b", "NEXT x AS (" + _LONG.format(names="'a_id', 'name', 'nation', 'balance', 'segment'", values="cast(a_id AS varchar), lower(name), cast(nation AS varchar), cast(cast(balance AS decimal(18,2)) AS varchar), lower(segment)", table="crm_a") + "), y AS ("
         + _LONG.format(names="'rec_no', 'client', 'industry', 'saldo', 'country_code'", values="cast(rec_no AS varchar), lower(client), lower(industry), cast(cast(saldo AS decimal(18,2)) AS varchar), cast(country_code AS varchar)", table="crm_b")
         + """), c AS (SELECT x.attr AS l, y.attr AS r, count(*) AS n FROM x JOIN y USING (v) GROUP BY ALL)
-SELECT l AS left_attr, r AS right_attr, round(n / ((SELECT count(*) FROM x WHERE attr = l) + (SELECT count(*) FROM y WHERE attr = r) - n), 6) AS score FROM c"""),
+SELECT l AS left_attr, r AS right_attr, round(n / ((SELECT count(*) FROM x WHERE attr = l) + (SELECT count(*) FROM y WHERE attr = r) - n), 6) AS score FROM c""",
 )
+
+
+@query("value_overlap_crm", _OVERLAP)
 def value_overlap_crm(spark, sf_dir):
     return M.value_overlap(source(spark, sf_dir, "crm_a"), source(spark, sf_dir, "crm_b"))
 
 
-@query("match_profiles_crm")
+@query("match_profiles_crm", _assigned_sql(_OVERLAP[: _OVERLAP.rindex("SELECT l AS left_attr")].rstrip() + ", m AS (" + _OVERLAP[_OVERLAP.rindex("SELECT l AS left_attr") :] + ")", _A5, _B5, 0.1))
 def match_profiles_crm(spark, sf_dir):
     return M.as_table(spark, M.match_profiles(source(spark, sf_dir, "crm_a"), source(spark, sf_dir, "crm_b")), "crm_a", "crm_b")
 
@@ -260,7 +305,8 @@ def outer_union_three(spark, sf_dir):
 # ---- detection
 
 
-@query("descr_default", with_ctes("integrated", "NEXT c AS (SELECT unnest(['name', 'nation', 'balance', 'segment', 'ref']) AS attribute) SELECT attribute FROM c WHERE attribute <> 'ref'"))
+@query("descr_default", ORACLES["outer_union_crm"].replace("SELECT tuple_id, source_id", ", o AS (SELECT tuple_id, source_id", 1).rstrip() + """), given AS (SELECT source_id, count(*) AS n, unnest(['a_id', 'rec_no', 'name', 'nation', 'balance', 'segment']) AS attribute, unnest([count(a_id), count(rec_no), count(name), count(nation), count(balance), count(segment)]) AS given FROM o GROUP BY source_id)
+SELECT attribute FROM given GROUP BY attribute HAVING min(given) > 0 AND 1 - sum(given) / sum(n) <= 0.9""")
 def descr_default(spark, sf_dir):
     rows = outer_union_crm(spark, sf_dir)
     return spark.createDataFrame([(c,) for c in D.select_descriptions(rows)], "attribute string")
@@ -393,10 +439,28 @@ def cluster_edits(spark, sf_dir):
     return sure
 
 
-@query("children_detection")
+def _kin_sql(name: str, day: str) -> str:
+    """`_pairs_sql` with the sets of the children's days and amounts: common elements are similar, what is left
+    on both sides contradicts in order of weight."""
+    plain = _pairs_sql().replace("integrated", "kin")
+    sets = []
+    for c in ("day", "amount"):
+        sets.append(f"""e_{c} AS (SELECT DISTINCT p, {c} AS v FROM kids JOIN kin ON p = tuple_id WHERE {c} IS NOT NULL), w_{c} AS (SELECT v, greatest(ln((SELECT count(*) FROM kin) / count(*)), 0) AS w FROM e_{c} GROUP BY v),
+l_{c} AS (SELECT p, list({{'v': v, 'w': w}}) AS el, list(v) AS vs FROM e_{c} JOIN w_{c} USING (v) GROUP BY p), m_{c} AS (SELECT x.p AS a, y.p AS b, sum(w) AS s FROM e_{c} x JOIN e_{c} y USING (v) JOIN w_{c} USING (v) WHERE x.p < y.p GROUP BY ALL),
+k_{c} AS (SELECT x.p AS a, y.p AS b, list_sort(list_transform(list_filter(x.el, lambda e: NOT list_contains(y.vs, e.v)), lambda e: e.w)) AS p, list_sort(list_transform(list_filter(y.el, lambda e: NOT list_contains(x.vs, e.v)), lambda e: e.w)) AS q FROM l_{c} x JOIN l_{c} y ON x.p < y.p),
+t_{c} AS (SELECT k.a, k.b, coalesce(m.s, 0.0) AS s, coalesce(list_sum(list_transform(range(1, least(len(p), len(q)) + 1), lambda i: least(p[i], q[i]))), 0.0) AS against FROM k_{c} k LEFT JOIN m_{c} m ON m.a = k.a AND m.b = k.b)""")
+    top = " + ".join(f"CASE WHEN s_{c} >= 0.8 THEN w_{c} * s_{c} ELSE 0.0 END" for c in _ATTRS) + " + coalesce(d.s, 0.0) + coalesce(m.s, 0.0)"
+    bottom = " + ".join(f"w_{c}" for c in _ATTRS) + " + coalesce(d.s + d.against, 0.0) + coalesce(m.s + m.against, 0.0)"
+    sims = f"sims AS (SELECT a AS id1, b AS id2, round(CASE WHEN {bottom} > 0 THEN ({top}) / ({bottom}) ELSE 0.0 END, 6) AS sim FROM cells LEFT JOIN t_day d USING (a, b) LEFT JOIN t_amount m USING (a, b))"
+    return f"""NEXT kin AS (SELECT * REPLACE ({name} AS name) FROM integrated),
+kids AS (SELECT 'crm_a:' || a_ref AS p, {day.format('placed_on')} AS day, cast(cast(amount AS decimal(18,2)) AS varchar) AS amount FROM a_orders UNION ALL SELECT 'crm_b:' || client_ref, {day.format('bought')}, cast(cast(total AS decimal(18,2)) AS varchar) FROM b_purchases),
+{", ".join(sets)}, {plain.removeprefix("NEXT")[: plain.index("sims AS (") - 4].rstrip().rstrip(",")}, {sims}"""
+
+
+@query("children_detection", with_ctes("integrated a_orders b_purchases", _kin_sql("CASE WHEN source_id = 'crm_b' AND ref % 3 = 0 THEN NULL ELSE name END", "strftime({}, '%Y-%m-%d')") + " SELECT id1, id2, sim FROM sims WHERE sim >= 0.5"))
 def children_detection(spark, sf_dir):
     """Pairs of customers by own attributes and the order days and totals of their children."""
-    return written(D.compare(crm_with_children(spark, sf_dir), children_config(True), "filtered").filter("sim >= 0.5"), "children")
+    return D.compare(crm_with_children(spark, sf_dir), children_config(True), "blocked").filter("sim >= 0.5")
 
 
 def crm_with_children(spark, sf_dir, blank_names: bool = True) -> DataFrame:
@@ -515,12 +579,18 @@ def fuse_object(spark, sf_dir):
     return fuse_sql(spark, "SELECT name, RESOLVE(balance, max), segment FUSE FROM crm_a, crm_b FUSE BY OBJECT", crm_catalog(spark, sf_dir))
 
 
-@query("clean_service")
+@query("clean_service", with_ctes("integrated", _pairs_sql() + _CLOSURE + f" SELECT object_id, arg_min(name, {_ORD}) FILTER (name IS NOT NULL) AS name, arg_min(nation, {_ORD}) FILTER (nation IS NOT NULL) AS nation, max(balance) AS balance, arg_min(segment, {_ORD}) FILTER (segment IS NOT NULL) AS segment FROM integrated JOIN obj USING (tuple_id) GROUP BY object_id", recursive=True))
 def clean_service(spark, sf_dir):
     """Two tables with different labels go in, one clean table comes out: match, transform, detect, fuse."""
     return fuse_sql(spark, "SELECT name, nation, RESOLVE(balance, max), segment FUSE FROM crm_a, crm_b FUSE BY OBJECT", crm_catalog(spark, sf_dir, same_names=False))
 
 
+@query("fuse_object_children", with_ctes("integrated a_orders b_purchases", _kin_sql("name", "strftime({}, '%Y-%m-%d %H:%M:%S')") + _CLOSURE + f" SELECT object_id, arg_min(name, {_ORD}) FILTER (name IS NOT NULL) AS name, max(balance) AS balance, arg_min(segment, {_ORD}) FILTER (segment IS NOT NULL) AS segment FROM integrated JOIN obj USING (tuple_id) GROUP BY object_id", recursive=True))
+def fuse_object_children(spark, sf_dir):
+    """No key, other labels, and the catalog knows of children: they are matched and take part in detection."""
+    return fuse_sql(spark, "SELECT name, RESOLVE(balance, max), segment FUSE FROM crm_a, crm_b FUSE BY OBJECT", schema_catalog(spark, sf_dir))
+
+
 _DATA = ("name", "nation", "balance", "segment")
 _SUBSUMES = " AND ".join(f"(t.{c} IS NULL OR t.{c} IS NOT DISTINCT FROM s.{c})" for c in _DATA) + " AND " + "(" + " + ".join(f"(s.{c} IS NOT NULL)::INT" for c in _DATA) + ") > (" + " + ".join(f"(t.{c} IS NOT NULL)::INT" for c in _DATA) + ")"
 
@@ -844,17 +914,31 @@ def value_accuracy(spark, sf_dir):
     return E.value_accuracy(wl1_fused(spark, sf_dir), truth, "name", ["balance", "segment"])
 
 
-@query("cluster_quality")
+@query("cluster_quality", with_ctes("integrated", _pairs_sql() + _CLOSURE + """, p AS (SELECT object_id, ref % 1000000 AS person, count(*) AS n FROM integrated JOIN obj USING (tuple_id) GROUP BY ALL),
+c AS (SELECT object_id, max(n) AS best, sum(n) AS size, count(*) AS kinds, min(person) AS person FROM p GROUP BY object_id), t AS (SELECT person, sum(n) AS real_size FROM p GROUP BY person)
+SELECT round(sum(best) / sum(size), 6) AS purity, count(*) AS clusters, (SELECT count(*) FROM c JOIN t USING (person) WHERE kinds = 1 AND size = real_size) AS exact, (SELECT count(*) FROM t) AS objects FROM c""", recursive=True))
 def cluster_quality(spark, sf_dir):
     return E.cluster_quality(D.detect(crm(spark, sf_dir), D.CRM).rows.withColumn("person", F.col("ref") % 1000000), "person")
 
 
-@query("review_effort")
+@query("review_effort", with_ctes("integrated", _pairs_sql() + f", {_TRUTH}, q AS (SELECT id1, id2, row_number() OVER (ORDER BY sim DESC, id1, id2)::INT AS rank FROM sims WHERE sim BETWEEN 0.5 AND 0.6), h AS (SELECT rank FROM q JOIN truth USING (id1, id2)) SELECT (SELECT count(*) FROM q) AS queued, coalesce((SELECT max(rank) FROM h), 0)::INT AS reviewed, (SELECT count(*) FROM h) AS true_pairs"))
 def review_effort(spark, sf_dir):
     return E.review_effort(review_queue(spark, sf_dir), crm_truth(spark, sf_dir))
 
 
-@query("filter_stats")
+def _bound_sql() -> str:
+    """The upper bound over all pairs: counts of characters in 16 classes, up to 4 each, and lengths."""
+    counts = lambda c: ", ".join(f"least(len(list_filter(string_split({c}, ''), lambda z: ascii(z) % 16 = {k})), 4) AS {c}_{k}" for k in range(16))
+    near = lambda c: f"CASE WHEN greatest(length(x.{c}), length(y.{c})) = 0 THEN 1.0 ELSE 1 - greatest(abs(length(x.{c}) - length(y.{c})), ceil((" + " + ".join(f"abs(x.{c}_{k} - y.{c}_{k})" for k in range(16)) + f") / 2.0)) / greatest(length(x.{c}), length(y.{c})) END"
+    best = {c: near(c) if c in ("name", "segment") else _S_NUM.format(c=c) for c in _ATTRS}
+    cells = ", ".join(f"CASE WHEN x.{c} IS NULL OR y.{c} IS NULL THEN 0.0::DOUBLE ELSE least(x.w_{c}, y.w_{c}) END AS w_{c}, CASE WHEN x.{c} IS NULL OR y.{c} IS NULL THEN 0.0::DOUBLE ELSE ({best[c]})::DOUBLE END AS s_{c}" for c in _ATTRS)
+    top, bottom = " + ".join(f"CASE WHEN s_{c} >= 0.8 THEN w_{c} * s_{c} ELSE 0.0 END" for c in _ATTRS), " + ".join(f"w_{c}" for c in _ATTRS)
+    before = _pairs_sql()[: _pairs_sql().index("cells AS (")]
+    return f"""{before}wc AS (SELECT *, {counts('name')}, {counts('segment')} FROM wr), bounds AS (SELECT CASE WHEN {bottom} > 0 THEN ({top}) / ({bottom}) + 1e-6 ELSE 0.0 END AS bound FROM (SELECT {cells} FROM wc x JOIN wc y ON x.tuple_id < y.tuple_id))
+SELECT count(*) AS all_pairs, count(*) FILTER (bound >= 0.5) AS compared, round(1 - count(*) FILTER (bound >= 0.5) / count(*), 6) AS saved FROM bounds"""
+
+
+@query("filter_stats", with_ctes("integrated", _bound_sql()))
 def filter_stats(spark, sf_dir):
     """Pairs, and how many the upper bound leaves to be compared exactly."""
     rows, config = crm(spark, sf_dir), D.CRM
@@ -863,7 +947,9 @@ def filter_stats(spark, sf_dir):
     wide = [c for c in ready.columns if c.split("__")[0] in kinds]
     left = ready.select(F.col("tuple_id").alias("id1"), *[F.col(c).alias(f"l_{c}") for c in wide])
     right = ready.select(F.col("tuple_id").alias("id2"), *[F.col(c).alias(f"r_{c}") for c in wide])
-    met = left.join(right, F.col("id1") < F.col("id2")).select(D.filter_bound(kinds, config).alias("bound"))
+    if (n := ready.count()) > 50_000:
+        raise ValueError(f"{n} rows make {n * (n - 1) // 2} pairs; all of them are looked at up to 50000 rows")
+    met = left.join(F.broadcast(right), F.col("id1") < F.col("id2")).select(D.filter_bound(kinds, config).alias("bound"))
     return E.filter_stats(met, config.theta_poss)
 
 

@@ -3,7 +3,7 @@ import pytest
 from fusekit import queries as q
 from tests.oracles import assert_equal
 
-SLOW = {"children_detection"}
+SLOW: set[str] = set()
 
 
 @pytest.mark.parametrize("name", sorted(q.ORACLES))
