@@ -119,14 +119,16 @@ def test_operator(spark, sf_dir, tmp_path):
     docs = spark.createDataFrame(rows, "doc_id long, text string, media int")
     stored = media.store(docs)
     assert stored.columns == ["doc_id", "text", "n_bytes", "media"]
-    got = {r.doc_id: r for r in media.describe(stored).collect()}
+    blocks = media.write_pcm_blocks(stored, str(tmp_path / "pcm"), block=4096)
+    got = {r.doc_id: r for r in media.describe(blocks).collect()}
     for i, text, _ in rows:
         raw = padded((text or "").encode())
         assert got[i].n_bytes == len((text or "").encode()) and got[i].payload_bytes == len(raw)
         assert got[i].payload_sha256 == hashlib.sha256(raw).hexdigest() and got[i].tail_crc32 == zlib.crc32(raw[-64:])
     assert got[5][1:] == got[6][1:]
-    assert media.describe(media.store(docs.limit(0))).count() == 0
-    media.write_pcm_blocks(stored, str(tmp_path / "pcm"))
+    assert media.describe(media.pcm_blocks(media.store(docs.limit(0)))).count() == 0
+    long = [(b.first_sample, b.n_samples) for r in blocks.filter("doc_id = 4").collect() for b in r.blocks]
+    assert long == [(a, min(4096, 150016 - a)) for a in range(0, 150016, 4096)]
     assert media.seek(spark, str(tmp_path / "pcm"), 4, 5000, 2500) == ("word " * 30000).encode()[5000:7500]
     whole = media.op2_flac(spark, sf_dir)
     n = spark.read.parquet(f"{sf_dir}/documents.parquet").count()
