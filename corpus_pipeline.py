@@ -29,11 +29,12 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the least id of each group, once; documents without an id stay."""
+    """Keeps the document with the least id of each group, once; documents without an id stay, and so do
+    different texts under one id that stays."""
     ship(spark)
     found = jaccard.near_duplicates(docs)
     gone = written(found.filter("doc_id <> component_id").select("doc_id").distinct(), "gone")
-    rows = docs.filter("doc_id IS NOT NULL").withColumn("_copy", F.row_number().over(Window.partitionBy("doc_id").orderBy("text")))
+    rows = docs.filter("doc_id IS NOT NULL").withColumn("_copy", F.row_number().over(Window.partitionBy("doc_id", F.md5("text")).orderBy("source", "lang")))
     kept = rows.filter("_copy = 1").drop("_copy").join(gone, "doc_id", "left_anti").select(*docs.columns)
     return kept.unionByName(docs.filter("doc_id IS NULL"))
 
