@@ -63,20 +63,28 @@ def default_max_df(n_docs: int) -> int:
     return max(50, n_docs // 100)
 
 
+def _prefixes(weights: DataFrame, least: float) -> DataFrame:
+    """Each record's tokens, rare ones first, up to where the rest of its weights is shorter than ``least``."""
+    before = F.coalesce(F.sum(F.col("w") * F.col("w")).over(Window.partitionBy("tuple_id").orderBy("df", "token").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    return weights.withColumn("_rest", 1 - before).filter(F.col("_rest") >= least * least - 1e-9)
+
+
 def seed_candidates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 10, max_df: int | None = None, cols_a=None, cols_b=None, overfetch: int = 50, sample_tokens: float = 1.0) -> DataFrame:
-    """The most similar cross-source pairs (id_a, id_b, score), best first.
+    """The most similar cross-source pairs (id_a, id_b, score), best first; the first ``k`` rows are the best of all pairs.
+
+    A first look at pairs that share a token of at most ``max_df`` records (raised while there are fewer than
+    ``k``) gives k scores. What reaches the k-th of them shares a token that is among the rare ones of both
+    records, as the rest of either is too short: these prefixes are joined, and all such pairs are scored.
 
-    Candidates share a token that is rare enough (``max_df``, raised while there are fewer than ``k``). The
-    best of them by these tokens are scored by all tokens; every candidate whose bound (the rare tokens'
-    part plus the product of both other parts' lengths) reaches the k-th of these scores is scored too, so
-    the first ``k`` rows are the best of all candidates. ``sample_tokens`` keeps that share of the rare
-    tokens, by their hash: both records of a duplicate keep the same ones, which a sample of records would not.
+    ``sample_tokens`` is for very large sources: candidates share one of that share of the rare tokens, by
+    hash: both records of a duplicate keep the same ones, which a sample of records would not. The first
+    ``k`` rows are then the best of these candidates.
     """
     n = a.count() + b.count()
     max_df = max_df or default_max_df(n)
     ta, tb = tokens(a, id_a, cols_a), tokens(b, id_b, cols_b)
     df = document_frequency(ta, tb)
-    wa, wb = tfidf(ta, df, n), tfidf(tb, df, n)
+    wa, wb = written(tfidf(ta, df, n), "weights"), written(tfidf(tb, df, n), "weights")
     sampled = F.lit(True) if sample_tokens >= 1 else F.conv(F.substring(F.md5("token"), 1, 5), 16, 10).cast("int") < int(sample_tokens * (1 << 20))
 
     def scored(pairs: DataFrame) -> DataFrame:
@@ -97,22 +105,33 @@ def seed_candidates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 1
         if len(top) == k or max_df >= 2 * n:
             break
         max_df *= 10
-    return scored(partial.filter(F.col("p") + F.col("rest") >= top[-1].score - 1e-5) if len(top) == k else partial)
+    if len(top) < k:
+        return scored(partial)
+    least = top[-1].score - 1e-5
+    if sample_tokens < 1:
+        return scored(partial.filter(F.col("p") + F.col("rest") >= least))
+    prefix = lambda w, name: _prefixes(w, least).select(F.col("tuple_id").alias(name), "token")
+    return scored(prefix(wa, "id_a").join(prefix(wb, "id_b"), "token").select("id_a", "id_b").distinct())
 
 
 def seed_duplicates(a: DataFrame, b: DataFrame, id_a: str, id_b: str, k: int = 10, one_to_one: bool = True, **options) -> DataFrame:
-    """(id_a, id_b, score, rank) of the k best pairs; with ``one_to_one`` no record is used twice."""
+    """(id_a, id_b, score, rank) of the k best pairs; with ``one_to_one`` no record is used twice. There are
+    fewer only where there are no more pairs with a common token."""
     wanted = 20 * k if one_to_one else k
-    top = seed_candidates(a, b, id_a, id_b, wanted, **options).limit(wanted).collect()  # few by construction
-    used_a, used_b, out = set(), set(), []
-    for r in top:
-        if one_to_one and (r.id_a in used_a or r.id_b in used_b):
-            continue
-        used_a.add(r.id_a)
-        used_b.add(r.id_b)
-        out.append((r.id_a, r.id_b, r.score, len(out) + 1))
-        if len(out) == k:
+    while True:
+        top = seed_candidates(a, b, id_a, id_b, wanted, **options).limit(wanted).collect()  # few by construction
+        used_a, used_b, out = set(), set(), []
+        for r in top:
+            if one_to_one and (r.id_a in used_a or r.id_b in used_b):
+                continue
+            used_a.add(r.id_a)
+            used_b.add(r.id_b)
+            out.append((r.id_a, r.id_b, r.score, len(out) + 1))
+            if len(out) == k:
+                break
+        if len(out) == k or len(top) < wanted:
             break
+        wanted *= 8
     kind = lambda df, c: df.schema[c].dataType.simpleString()
     return a.sparkSession.createDataFrame(out, f"id_a {kind(a, id_a)}, id_b {kind(b, id_b)}, score double, rank int")
 

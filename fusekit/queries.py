@@ -67,6 +67,8 @@ df AS (SELECT token, count(*) AS df FROM tk GROUP BY token),
 rw AS (SELECT id, side, tk.token, df, (1 + ln(tf)) * ln(1 + n / df) AS r FROM tk JOIN df USING (token) CROSS JOIN nn),
 w AS (SELECT id, side, token, df, r / sqrt(sum(r * r) OVER (PARTITION BY id, side)) AS w FROM rw)"""
 _SEEDS = """,
+seeds AS (SELECT x.id AS id_a, y.id AS id_b, round(sum(x.w * y.w), 6) AS score FROM w x JOIN w y ON x.side = 'a' AND y.side = 'b' AND y.token = x.token GROUP BY ALL)"""
+_RARE_SEEDS = """,
 cand AS (SELECT DISTINCT x.id AS id_a, y.id AS id_b FROM w x JOIN w y ON x.token = y.token AND x.side = 'a' AND y.side = 'b' CROSS JOIN nn WHERE x.df <= greatest(50, n // 100)),
 seeds AS (SELECT id_a, id_b, round(sum(x.w * y.w), 6) AS score FROM cand JOIN w x ON x.id = id_a AND x.side = 'a' JOIN w y ON y.id = id_b AND y.side = 'b' AND y.token = x.token GROUP BY id_a, id_b)"""
 
@@ -96,7 +98,7 @@ tb AS (SELECT item_no AS id, 'b' AS side, concat_ws(' ', lower(label), lower(mak
 
 @query("seed_pairs_shop", _tokens("shop_x", "shop_y", _SHOP_TOKENS + _SEEDS + " SELECT * FROM seeds ORDER BY score DESC, id_a, id_b LIMIT 50"))
 def seed_pairs_shop(spark, sf_dir):
-    return M.seed_candidates(source(spark, sf_dir, "shop_x"), source(spark, sf_dir, "shop_y"), "sku", "item_no", 50, overfetch=400).limit(50)
+    return M.seed_candidates(source(spark, sf_dir, "shop_x"), source(spark, sf_dir, "shop_y"), "sku", "item_no", 50).limit(50)
 
 
 def _ranked_sql(seeds: str, wanted: int, k: int) -> str:
@@ -109,7 +111,7 @@ one AS (SELECT r, row_number() OVER (ORDER BY r)::INT AS rank FROM (SELECT unnes
 best AS (SELECT id_a, id_b, score, rank FROM one JOIN ranked USING (r))"""
 
 
-_SAMPLED_SEEDS = _SEEDS.replace("greatest(50, n // 100)", "greatest(50, n // 100) AND ('0x' || substr(md5(x.token), 1, 5))::BIGINT < 314572")
+_SAMPLED_SEEDS = _RARE_SEEDS.replace("greatest(50, n // 100)", "greatest(50, n // 100) AND ('0x' || substr(md5(x.token), 1, 5))::BIGINT < 314572")
 
 
 @query("seed_pairs_sampled", _tokens("crm_a", "crm_b", _TOKENS + _SAMPLED_SEEDS + " SELECT * FROM seeds ORDER BY score DESC, id_a, id_b LIMIT 50"))
