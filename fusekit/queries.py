@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -15,7 +16,7 @@ from fusekit.operators import resolve as R
 from fusekit.operators import transform as T
 from fusekit.plans import algebra as A
 from fusekit.plans.statement import create_fused_view, fuse_sql
-from fusekit.session import table, written
+from fusekit.session import scratch_path, table, written
 from fusekit.sources.catalog import SourceCatalog
 from fusekit.sources.fixtures import ctes, source
 from fusekit.streaming.fuse_stream import replay
@@ -317,6 +318,14 @@ def descr_default(spark, sf_dir):
 _SCORES = " UNION ALL ".join(f"SELECT '{c}' AS attribute, true AS usable, round(1 - count({c}) / count(*), 6) AS null_share, round(count(DISTINCT {c}) / greatest(count({c}), 1), 6) AS distinctness FROM integrated" for c in ("ref", "name", "nation", "balance", "segment"))
 
 
+@query("descr_edited", ORACLES["descr_default"].replace("<= 0.9", "<= 0.05 AND attribute <> 'balance'") + " UNION ALL SELECT 'rec_no'")
+def descr_edited(spark, sf_dir):
+    """Few missing values only; a user then drops one attribute and adds another."""
+    rows = outer_union_crm(spark, sf_dir)
+    chosen = D.select_descriptions(rows, policy=D.SelectionPolicy(max_null_share=0.05))
+    return spark.createDataFrame([(c,) for c in D.with_descriptions(chosen, add=["rec_no"], drop=["balance"])], "attribute string")
+
+
 @query("descr_scores", with_ctes("integrated", _SCORES))
 def descr_scores(spark, sf_dir):
     return D.score_attributes(crm(spark, sf_dir))
@@ -553,6 +562,23 @@ def fuse_most_recent(spark, sf_dir):
 _WL1 = f"SELECT name, max(balance) AS balance, arg_min(segment, {_ORD}) FILTER (segment IS NOT NULL AND source_id = 'crm_a') AS segment FROM integrated GROUP BY name"
 
 
+@query("fuse_weighted_sql", ORACLES["fuse_weighted_vote"].replace("v.segment AS value", "v.segment AS segment"))
+def fuse_weighted_sql(spark, sf_dir):
+    return fuse_sql(spark, "SELECT name, RESOLVE(segment, weighted_vote(crm_a, 2.5, crm_b, 1.0)) FUSE FROM crm_a, crm_b FUSE BY (name)", crm_catalog(spark, sf_dir), subsumption=False)
+
+
+@query("fuse_arrow_user_defined", with_ctes("integrated", "SELECT name, round(quantile_cont(balance, 0.75) - quantile_cont(balance, 0.25), 6) AS value FROM integrated GROUP BY name"))
+def fuse_arrow_user_defined(spark, sf_dir):
+    """A user's function over all values of an object, in Python on Arrow batches."""
+
+    @F.pandas_udf("double")
+    def spread(x: pd.Series) -> float:
+        return float(x.quantile(0.75) - x.quantile(0.25))
+
+    R.register_resolver("middle_half", spread, R.Props(duplicate_insensitive=False, decomposable="hol"))
+    return X.fuse(crm(spark, sf_dir), "name", {"value": ("balance", R.resolver("middle_half"))}, columns=[]).withColumn("value", F.round("value", 6))
+
+
 @query("wl1_fused", with_ctes("integrated", _WL1))
 def wl1_fused(spark, sf_dir):
     return X.fuse(crm(spark, sf_dir), "name", {"balance": R.Max(), "segment": R.Choose("crm_a")}, columns=[])
@@ -878,6 +904,75 @@ def pages_canonical(spark, sf_dir):
     return table(spark, sf_dir, "pages").select(url.alias("object"), "page_id", F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("t")).groupBy("object").agg(F.count("*").alias("copies"), F.min("page_id").alias("first_page"), F.max("t").alias("title"))
 
 
+@query("staged_fusion", with_ctes("integrated", _WL1))
+def staged_fusion(spark, sf_dir):
+    """The baseline of a separate cleansing step: the integrated table is stored before it is fused."""
+    return X.fuse(written(crm(spark, sf_dir), "integrated"), "name", {"balance": R.Max(), "segment": R.Choose("crm_a")}, columns=[])
+
+
+@query("query_source", "WITH s AS (SELECT o_custkey AS customer, max(o_totalprice) AS top, count(*) AS n FROM orders GROUP BY o_custkey), c AS (SELECT c_custkey AS customer, c_acctbal AS top, 1 AS n FROM customer WHERE c_custkey % 2 = 0) SELECT customer, max(top) AS top, sum(n)::BIGINT AS n FROM (SELECT * FROM s UNION ALL SELECT * FROM c) GROUP BY customer")
+def query_source(spark, sf_dir):
+    """Sources that need joins or grouping first are registered as queries."""
+    table(spark, sf_dir, "orders").createOrReplaceTempView("raw_orders")
+    table(spark, sf_dir, "customer").createOrReplaceTempView("raw_customers")
+    catalog = SourceCatalog(spark)
+    catalog.register("spend", "SELECT o_custkey AS customer, max(o_totalprice) AS top, count(*) AS n FROM raw_orders GROUP BY o_custkey", "customer")
+    catalog.register("accounts", "SELECT c_custkey AS customer, c_acctbal AS top, CAST(1 AS BIGINT) AS n FROM raw_customers WHERE c_custkey % 2 = 0", "customer")
+    return fuse_sql(spark, "SELECT customer, RESOLVE(top, max), RESOLVE(n, sum) FUSE FROM spend, accounts FUSE BY (customer)", catalog, subsumption=False)
+
+
+_FORMATS = ("parquet", "csv", "json", "orc", "xml")
+
+
+@query("sources_round_trip", with_ctes("crm_a", f"NEXT f AS (SELECT unnest({list(_FORMATS)!r}) AS format) SELECT format, count(*) AS n, round(sum(balance), 2) AS balance, count(segment) AS segments, count(DISTINCT name) AS names FROM crm_a, f GROUP BY format"))
+def sources_round_trip(spark, sf_dir):
+    """One table as files of each format, read back through the catalog."""
+    catalog, out = SourceCatalog(spark), None
+    for f in _FORMATS:
+        path = scratch_path(spark, f"round-trip-{f}")
+        options = {"header": "true", "inferSchema": "true"} if f == "csv" else {"rowTag": "row"} if f == "xml" else {}
+        source(spark, sf_dir, "crm_a").write.format(f).options(**{k: v for k, v in options.items() if k != "inferSchema"}).save(path)
+        catalog.register_files(f, f, path, options, key="a_id")
+        one = catalog.frame(f).agg(F.lit(f).alias("format"), F.count("*").alias("n"), F.round(F.sum(F.col("balance").cast("double")), 2).alias("balance"), F.count("segment").alias("segments"), F.count_distinct("name").alias("names"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("nested_descriptions", "SELECT conv_id, list_sort(list(DISTINCT role)) AS roles, list_sort(list(DISTINCT text)) AS texts FROM conversations GROUP BY conv_id")
+def nested_descriptions(spark, sf_dir):
+    """Nested elements as rows: a conversation with its turns as children."""
+    nested = table(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.collect_list(F.struct("role", "text")).alias("turns"))
+    return D.from_nested(nested, "conv_id", None, {"roles": "turns.role", "texts": "turns.text"})
+
+
+@query("benchmark_contained", "SELECT item_id, count(*) AS copies, min(doc_id) AS first_doc FROM benchmark b JOIN documents d ON contains(d.text, b.text) GROUP BY item_id")
+def benchmark_contained(spark, sf_dir):
+    """Documents that hold a benchmark item: words 2 to 9 of it, which are whole words in any such text, are the key."""
+    words = F.split("text", r"[ \t\n\x0B\f\r]+")
+    runs = F.transform(F.sequence(F.lit(0), F.greatest(F.size("w") - 8, F.lit(0))), lambda i: F.concat_ws(" ", F.slice("w", i + 1, F.lit(8))))
+    items = table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("item"), words.alias("w")).select("item_id", "item", F.concat_ws(" ", F.slice("w", 2, 8)).alias("k"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", words.alias("w"))
+    near = docs.select("doc_id", F.explode(F.array_distinct(runs)).alias("k")).join(items.select("item_id", "k"), "k").select("doc_id", "item_id").distinct()
+    held = near.join(docs.select("doc_id", "text"), "doc_id").join(items.select("item_id", "item"), "item_id").filter(F.contains("text", F.col("item")))
+    return held.groupBy("item_id").agg(F.count("*").alias("copies"), F.min("doc_id").alias("first_doc"))
+
+
+_UNIT = "list_transform(embedding, lambda x: x::DOUBLE)"
+
+
+@query("embedding_labels", f"""WITH v AS (SELECT vec_id, label, {_UNIT} AS e FROM embeddings), p AS (SELECT vec_id, label, unnest(range(1, 65)) AS i, unnest(e) AS x FROM v),
+c AS (SELECT label AS l, i, avg(x) AS m FROM p GROUP BY label, i), n AS (SELECT l, sqrt(sum(m * m)) AS n FROM c GROUP BY l), s AS (SELECT vec_id, label, l, round(sum(x * m) / any_value(n), 7) AS score FROM p JOIN c USING (i) JOIN n USING (l) GROUP BY ALL),
+b AS (SELECT vec_id, label, l FROM s QUALIFY row_number() OVER (PARTITION BY vec_id ORDER BY score DESC, l) = 1) SELECT label, count(*) AS vectors, count(*) FILTER (l <> label) AS conflicts FROM b GROUP BY label""")
+def embedding_labels(spark, sf_dir):
+    """Vectors fused by label to mean vectors; how many of each label are nearer to another label's mean."""
+    long = table(spark, sf_dir, "embeddings").select("vec_id", "label", F.posexplode("embedding").alias("i", "x")).withColumn("x", F.col("x").cast("double"))
+    means = long.groupBy("label", "i").agg(F.avg("x").alias("m"))
+    norm = means.groupBy("label").agg(F.sqrt(F.sum(F.col("m") * F.col("m"))).alias("norm"))
+    met = long.join(means.withColumnRenamed("label", "l"), "i").groupBy("vec_id", "label", "l").agg(F.sum(F.col("x") * F.col("m")).alias("dot"))
+    best = met.join(norm.withColumnRenamed("label", "l"), "l").groupBy("vec_id", "label").agg(F.min_by("l", F.struct(-F.round(F.col("dot") / F.col("norm"), 7), F.col("l"))).alias("l"))
+    return best.groupBy("label").agg(F.count("*").alias("vectors"), F.count_if(F.col("l") != F.col("label")).alias("conflicts"))
+
+
 # ---- measures
 
 _TRUTH = "truth AS (SELECT least(x.tuple_id, y.tuple_id) AS id1, greatest(x.tuple_id, y.tuple_id) AS id2 FROM integrated x JOIN integrated y ON x.ref % 1000000 = y.ref % 1000000 AND x.tuple_id < y.tuple_id)"
