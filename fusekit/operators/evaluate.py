@@ -52,9 +52,10 @@ def filter_stats(bounds: DataFrame, theta_poss: float) -> DataFrame:
 
 def review_effort(queue: DataFrame, truth: DataFrame) -> DataFrame:
     """Pairs a user looks at in ranked order until the last true duplicate, and how many there are."""
-    ranked = queue.select("id1", "id2", F.row_number().over(Window.orderBy(F.desc("sim"), "id1", "id2")).alias("rank"))  # the queue of a person
-    hit = ranked.join(truth.select("id1", "id2").distinct().withColumn("hit", F.lit(1)), ["id1", "id2"], "left")
-    return hit.agg(F.count("*").alias("queued"), F.coalesce(F.max(F.when(F.col("hit") == 1, F.col("rank"))), F.lit(0)).alias("reviewed"), F.count("hit").alias("true_pairs"))
+    place = F.struct((-F.col("sim")).alias("s"), "id1", "id2")
+    hits = queue.join(truth.select("id1", "id2").distinct(), ["id1", "id2"]).agg(F.count("*").alias("true_pairs"), F.max(place).alias("last"))  # one row
+    met = queue.select(place.alias("place")).crossJoin(F.broadcast(hits.select("last"))).agg(F.count("*").alias("queued"), F.count_if(F.col("place") <= F.col("last")).cast("int").alias("reviewed"))
+    return met.crossJoin(F.broadcast(hits.select("true_pairs"))).select("queued", "reviewed", "true_pairs")
 
 
 def fusion_quality(fused: DataFrame, rows: DataFrame, key: str) -> DataFrame:

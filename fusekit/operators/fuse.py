@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from fusekit.operators.resolve import SOURCE, SOURCE_ORD, SUBSUMED, TUPLE, Coalesce, Resolver, resolver
@@ -46,12 +47,14 @@ def fuse(
     subsumption: bool = False,
     null_keys: str = "alone",
     order: Column | None = None,
+    salts: int = 0,
 ) -> DataFrame:
     """Group by the key and resolve: one partial and one final aggregate over one shuffle by the key.
 
     ``resolve`` may give several functions for one column as ``{"out": ("column", resolver)}``. Columns
     without a function get ``default`` (COALESCE in table order). With ``annotate`` each resolved column
-    c is followed by ``c_kind`` and ``c_lineage``. ``subsumption``: rows that another row of the object
+    c is followed by ``c_kind`` and ``c_lineage``. With ``salts``, votes about texts (ties: lowest) are counted
+    in that many parts of each object, for objects of any size. ``subsumption``: rows that another row of the object
     says more than are left out by the functions that they would bias.
     """
     by = [by] if isinstance(by, str) else list(by)
@@ -72,6 +75,18 @@ def fuse(
     keys = by
     if null_keys == "alone" and by != [OBJECT_ID]:
         df, keys = own_nulls(df, by)
+    votes = [out for out, (c, how) in wanted.items() if how.name == "vote_lowest" and isinstance(df.schema[c].dataType, T.StringType)] if salts and not annotate and not subsumption else []
+    if votes:  # counted in two levels, so that no buffer holds an object's rows
+        rest = [o for o, (out, _) in zip(outputs, wanted.items()) if out not in votes]
+        counted = fuse_votes(df.select(*keys, *[F.col(wanted[v][0]).alias(v) for v in votes]), keys, votes, salts)
+        if not rest:
+            return counted.select(*by, *votes)
+        held = df.groupBy(*keys).agg(*rest)
+        on = F.lit(True)
+        for k in keys:
+            on = on & F.col(f"h.{k}").eqNullSafe(F.col(f"c.{k}"))
+        joined = held.alias("h").join(counted.alias("c"), on)
+        return joined.select(*[F.col(f"h.{k}") for k in by], *[F.col(f"c.{o}" if o in votes else f"h.{o}") for o in wanted])
     outputs = outputs or [F.count("*").alias("n_rows")]
     return df.groupBy(*keys).agg(*outputs).drop("_alone")
 
@@ -86,7 +101,11 @@ def fuse_votes(df: DataFrame, by: str | list[str], columns: list[str], salts: in
     best = counts.groupBy(*by, "s", "c").agg(F.min_by("v", F.struct(-F.col("n"), F.col("v"))).alias("v"), F.max("n").alias("n"))
     top = best.groupBy(*by, "c").agg(F.min_by("v", F.struct(-F.col("n"), F.col("v"))).alias("v"))
     out = top.groupBy(*by).agg(*[F.max(F.when(F.col("c") == c, F.col("v"))).cast(df.schema[c].dataType).alias(c) for c in columns])
-    return df.select(*by).distinct().join(out, by, "left")
+    on = F.lit(True)
+    for k in by:
+        on = on & F.col(f"k.{k}").eqNullSafe(F.col(f"v.{k}"))
+    keys = df.select(*by).distinct()
+    return keys.alias("k").join(out.alias("v"), on, "left").select(*[F.col(f"k.{k}") for k in by], *[F.col(f"v.{c}") for c in columns])
 
 
 def flag_subsumed(df: DataFrame, within: list[str] | None = None) -> DataFrame:

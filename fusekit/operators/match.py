@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Callable
 from dataclasses import dataclass
 from itertools import combinations
@@ -281,11 +282,12 @@ def as_table(spark, corr: list[Correspondence], left: str = "left", right: str =
     return spark.createDataFrame(rows, "left_src string, left_attrs array<string>, right_src string, right_attrs array<string>, score double, origin string")
 
 
-def match_complex(a: DataFrame, b: DataFrame, id_a: str, id_b: str, seeds: DataFrame, max_group: int = 3, gain: float = 0.02, max_states: int = 500, min_score: float = 0.3) -> list[Correspondence]:
+def match_complex(a: DataFrame, b: DataFrame, id_a: str, id_b: str, seeds: DataFrame, max_group: int = 3, gain: float = 1e-6, max_states: int = 500, min_score: float = 0.3) -> list[Correspondence]:
     """1:n and m:n correspondences: attributes of a side are merged as long as the best matching gains by it.
 
     A state is a partition of both sides' attributes; a merge that doesn't raise the total weight ends its
-    branch. Each round's new groups are scored together in one Spark job, on the seed pairs only.
+    branch. Each round's new groups are scored together in one Spark job, on the seed pairs only. A group has
+    at most ``max_group`` attributes; a search that meets ``max_states`` states ends with a warning.
     """
     frequencies = (document_frequency(tokens(a, id_a), tokens(b, id_b)).cache(), a.count() + b.count())
     known: dict[tuple[str, str], float] = {}
@@ -329,6 +331,8 @@ def match_complex(a: DataFrame, b: DataFrame, id_a: str, id_b: str, seeds: DataF
                 if got > best_value:
                     best_value, best = got, found
     frequencies[0].unpersist()
+    if frontier:
+        warnings.warn(f"the search for merged attributes ended after {len(seen)} states; the best of them is given", stacklevel=2)
     order = lambda cols, side: tuple(c for c in side.columns if c in cols)
     return [Correspondence(order(c.left, a), order(c.right, b), c.score, "complex") for c in prune(best, min_score)]
 

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import dataclasses
 from collections.abc import Callable
+from datetime import datetime
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -407,8 +409,6 @@ def snm_pairs(spark, sf_dir):
 
 @query("uniform_linkage", with_ctes("integrated", _pairs_sql(idf=False) + " SELECT id1, id2, sim FROM sims WHERE sim >= 0.9"))
 def uniform_linkage(spark, sf_dir):
-    import dataclasses
-
     config = dataclasses.replace(D.linkage_config(D.CRM), theta_poss=0.9, theta_sure=0.95)
     return D.compare(crm(spark, sf_dir), config, "filtered").filter("sim >= 0.9")
 
@@ -524,6 +524,11 @@ def fuse_vote_two_level(spark, sf_dir):
     return X.fuse_votes(crm(spark, sf_dir), "name", ["segment"])
 
 
+@query("fuse_vote_salted", with_ctes("integrated", f"SELECT n.name, n.balance, v.segment FROM (SELECT name, max(balance) AS balance FROM integrated GROUP BY name) n LEFT JOIN {_VOTE} v USING (name)"))
+def fuse_vote_salted(spark, sf_dir):
+    return X.fuse(crm(spark, sf_dir), "name", {"balance": R.Max(), "segment": R.Vote()}, columns=[], salts=16)
+
+
 @query("fuse_weighted_vote", with_ctes("integrated", "SELECT n.name, v.segment AS value FROM (SELECT DISTINCT name FROM integrated) n LEFT JOIN (SELECT name, segment, sum(CASE source_id WHEN 'crm_a' THEN 2.5 ELSE 1.0 END) AS s FROM integrated WHERE segment IS NOT NULL GROUP BY name, segment QUALIFY row_number() OVER (PARTITION BY name ORDER BY sum(CASE source_id WHEN 'crm_a' THEN 2.5 ELSE 1.0 END) DESC, segment) = 1) v USING (name)"))
 def fuse_weighted_vote(spark, sf_dir):
     return X.fuse(crm(spark, sf_dir), "name", {"value": ("segment", R.WeightedVote({"crm_a": 2.5, "crm_b": 1.0}))}, columns=[])
@@ -567,6 +572,22 @@ def fuse_weighted_sql(spark, sf_dir):
     return fuse_sql(spark, "SELECT name, RESOLVE(segment, weighted_vote(crm_a, 2.5, crm_b, 1.0)) FUSE FROM crm_a, crm_b FUSE BY (name)", crm_catalog(spark, sf_dir), subsumption=False)
 
 
+@query("fuse_recent_source", with_ctes("integrated", f"SELECT name, {FUNCTIONS['trust'][2]} AS segment FROM integrated GROUP BY name"))
+def fuse_recent_source(spark, sf_dir):
+    """Recency by the catalog's metadata: the source that was loaded last goes first."""
+    catalog = crm_catalog(spark, sf_dir)
+    for alias, year in (("crm_a", 2023), ("crm_b", 2024)):
+        catalog.sources[alias] = dataclasses.replace(catalog.sources[alias], loaded_at=datetime(year, 1, 1))
+    return fuse_sql(spark, "SELECT name, RESOLVE(segment, most_recent) FUSE FROM crm_a, crm_b FUSE BY (name)", catalog)
+
+
+@query("fuse_object_decided", with_ctes("integrated", _pairs_sql() + _CLOSURE.replace("FROM sims WHERE sim > 0.6", "FROM sims WHERE sim > 0.6 AND NOT id1 LIKE '%7'") + " SELECT object_id, max(balance) AS balance FROM integrated JOIN obj USING (tuple_id) GROUP BY object_id", recursive=True))
+def fuse_object_decided(spark, sf_dir):
+    """A user has rejected some pairs of duplicates before the statement is run again."""
+    no = pairs_classified(spark, sf_dir).filter("class = 'sure' AND id1 LIKE '%7'").select("id1", "id2", F.lit(False).alias("is_duplicate"))
+    return fuse_sql(spark, "SELECT RESOLVE(balance, max) FUSE FROM crm_a, crm_b FUSE BY OBJECT", crm_catalog(spark, sf_dir), decisions=no)
+
+
 @query("fuse_arrow_user_defined", with_ctes("integrated", "SELECT name, round(quantile_cont(balance, 0.75) - quantile_cont(balance, 0.25), 6) AS value FROM integrated GROUP BY name"))
 def fuse_arrow_user_defined(spark, sf_dir):
     """A user's function over all values of an object, in Python on Arrow batches."""

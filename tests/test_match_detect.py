@@ -37,6 +37,19 @@ def test_crawl_reaches_the_children(spark, sf_dir):
     assert q.schema_catalog(spark, sf_dir).children("crm_a") == ["a_orders"]
 
 
+def test_crawl_goes_both_ways(spark, sf_dir):
+    """From the children to the tables that they refer to."""
+    found = M.match_crawl(q.schema_catalog(spark, sf_dir), ("a_orders", "b_purchases"), min_table_score=0.2)
+    assert set(found) == {("a_orders", "b_purchases"), ("crm_a", "crm_b")}
+    assert (("name",), ("client",)) in {(c.left, c.right) for c in found["crm_a", "crm_b"]}
+
+
+def test_fewer_seeds_only_where_there_are_fewer_pairs(spark):
+    a = spark.createDataFrame([(i, "same words") for i in range(6)], "id long, t string")
+    assert M.seed_duplicates(a, a.withColumnRenamed("id", "no"), "id", "no", 4).count() == 4
+    assert M.seed_duplicates(a, a.withColumnRenamed("id", "no"), "id", "no", 9).count() == 6
+
+
 def test_segments_lose_no_similar_pair():
     r = random.Random(2)
     for _ in range(2000):
@@ -243,3 +256,20 @@ def test_child_tables_are_classed_by_closure(spark, monkeypatch):
     wide, names = M.with_child_sets(rows, catalog, classes)
     assert names == ["a_kids_a_what", "a_kids_b_cost"]
     assert {x.tuple_id: (x.a_kids_a_what, x.a_kids_b_cost) for x in wide.collect()} == {"a:1": (["toy"], []), "c:1": (["toy"], ["2.50"]), "b:2": (None, None)}
+
+
+def test_lsh_finds_similar_documents(spark, sf_dir):
+    """Of all pairs of whole texts with 80 % common runs of 24 characters, at least 90 % are led to each other."""
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
+    sets = {i: {t[k : k + 24] for k in range(max(1, len(t) - 23))} for i, t in docs.items()}
+    true = [(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
+    label = {i: i for i in docs}
+
+    def find(x):
+        while label[x] != x:
+            x = label[x]
+        return x
+
+    for r in q.lsh_documents(spark, sf_dir).collect():
+        label[find(int(r.id1))] = find(int(r.id2))
+    assert true and sum(find(a) == find(b) for a, b in true) >= 0.9 * len(true)
