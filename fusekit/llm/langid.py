@@ -10,7 +10,8 @@ The model is fitted on at most about ``rows_per_language`` labelled rows of each
 hash of the id); it has ``languages x BUCKETS`` numbers, whatever the size of the corpus.
 
 Cases: null texts and texts without a letter give ``und`` and 0, as do all texts where no row is labelled.
-A text shorter than a trigram is padded with spaces. Equal texts give equal predictions. Extra columns
+A text shorter than a trigram is padded with spaces. Equal texts give equal predictions. Between languages
+that fit equally well the one that comes first by name wins. Extra columns
 pass through `identify`, which replaces those of its own names. An empty table gives an empty result.
 """
 

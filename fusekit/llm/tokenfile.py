@@ -12,6 +12,11 @@ exceptions (uint8); then the data, and the CRC-32 of all before it.
 
 Files are written by the executors into the shared folder under names that no other attempt uses; only
 those in the manifest (which Spark commits) count, so a lost executor's leavings are never read.
+
+Cases: null and empty texts have the end id alone. Rows with one id stand next to each other, ordered by
+text; a null id counts as the least integer and is read back as null. A text of any length is encoded as a
+whole. An empty table gives an empty manifest. Only the id and text columns are read, so others may have
+any names.
 """
 
 from __future__ import annotations
