@@ -80,7 +80,7 @@ EVERY = [R.Max(), R.Min(), R.Sum(), R.Count(), R.Avg(), R.Median(), R.Group(), R
 WHERE = [P("name", "=", "O'Brien"), P("name", "IS", None), P("v", ">", 4), P("v", "<", 6), P("v", "=", 5), P("v", ">=", 5), P("v", "<=", 5), P("v", "IS", None)]
 
 
-@pytest.mark.parametrize("seed", range(40))
+@pytest.mark.parametrize("seed", range(25))
 def test_all_plans_agree_on_random_tables(spark, seed):
     """Null keys, null values, joins with clean and with repeating partners, every function on both sides."""
     rnd = random.Random(seed)

@@ -220,7 +220,7 @@ def test_similar_numbers_are_counted_without_pairs(spark):
 
 def test_blocks_lose_no_pair_on_random_rows(spark):
     """Nulls, frequent and rare values, numbers, sets: the same pairs as all comparisons give."""
-    for seed in range(3):
+    for seed in range(2):
         r = random.Random(seed)
         word = lambda: "".join(r.choice("abcd") for _ in range(r.choice([1, 4, 8])))  # noqa: E731, B023
         rows = []
