@@ -46,6 +46,7 @@ def brute(rows):
 @pytest.mark.parametrize("size", [300, 1 << 20])
 def test_brute_force(spark, monkeypatch, size):
     monkeypatch.setattr(lm, "BLOCK_BYTES", size)
+    monkeypatch.setattr(lm, "BUCKET_BYTES", size)
     rows = [(1, None), (2, ""), (3, "a b a b a B c"), (4, "the " * 700), (5, "a b c d"), (5, "a b c d"), (6, "x"), (7, "á b\n\nc")]
     df = spark.createDataFrame([(i, t, 1) for i, t in rows], "doc_id long, text string, block int").repartition(3)
     got = sorted(map(tuple, lm.backoff_scores(df).collect()))
