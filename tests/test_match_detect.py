@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from fusekit import queries as q
-from fusekit.functions.similarity import jaro_winkler_value, segment_keys
+from fusekit.functions.similarity import jaro_winkler_value, segment_keys, similar_strings
 from fusekit.operators import detect as D
 from fusekit.operators import match as M
 
@@ -62,6 +62,38 @@ def test_segments_lose_no_similar_pair():
             assert set(segment_keys(a, 0.8)[0]) & set(segment_keys(b, 0.8)[1]), (a, b)
 
 
+def test_keys_lose_no_similar_pair_of_any_length():
+    r = random.Random(5)
+    for tau in (0.5, 0.7, 0.8, 0.9, 1.0):
+        for _ in range(400):
+            b = list(a := "".join(r.choice("abcdef") for _ in range(r.randint(0, 30))))
+            for _ in range(r.randint(0, 6)):
+                b[r.randint(0, len(b)) : r.randint(0, len(b))] = r.choice(["", "a", "x"])
+            a, b = sorted((a, "".join(b)), key=len)
+            if b and 1 - D._edit(a, b) / len(b) >= tau:
+                assert set(segment_keys(a, tau)[0]) & set(segment_keys(b, tau)[1]), (a, b, tau)
+
+
+def test_similar_strings_are_all_found_and_no_keys_broadcast(spark):
+    """What Python makes of a few MB of strings is a hundred times as much: a broadcast of it filled the driver."""
+    r = random.Random(6)
+    words = {"".join(r.choice("aeilmnrst") for _ in range(r.choice([6, 14, 15, 22]))) for _ in range(60)}
+    words |= {w[:3] + "x" + w[4:] for w in words} | {w[:-1] for w in words} | {"", "é", "ab ba"}
+    found = similar_strings(spark.createDataFrame([(w,) for w in words], "v string"), 0.8)
+    assert "Broadcast" not in found._jdf.queryExecution().executedPlan().toString()
+    want = {(a, b) for a in words for b in words if not a + b or 1 - D._edit(a, b) / max(len(a), len(b)) >= 0.8}
+    rows = found.collect()
+    assert {(x.u, x.v) for x in rows} == want and len(rows) == len(want)
+
+
+def test_random_names_have_few_candidates():
+    """Pairs that only agree in three or four characters grew with the square of the names."""
+    r = random.Random(7)
+    name = lambda: "".join(r.choice("aeioulmnrstbdkpv") for _ in range(6)) + " " + "".join(r.choice("aeioulmnrstbdkpv") for _ in range(8))
+    known = [(set(m), set(t)) for m, t in (segment_keys(name(), 0.8) for _ in range(1500))]
+    assert sum(bool(x[0] & y[1]) for x, y in itertools.combinations(known, 2)) < 100
+
+
 def test_jaro_winkler():
     assert round(jaro_winkler_value("martha", "marhta"), 4) == 0.9611 and jaro_winkler_value("", "a") == 0 and jaro_winkler_value("x", "x") == 1
 
