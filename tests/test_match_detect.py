@@ -1,3 +1,4 @@
+import dataclasses
 import itertools
 import random
 
@@ -94,6 +95,14 @@ def test_random_names_have_few_candidates():
     assert sum(bool(x[0] & y[1]) for x, y in itertools.combinations(known, 2)) < 100
 
 
+def test_pairs_beyond_the_limit_of_all_and_filtered(spark, sf_dir):
+    rows = q.crm(spark, sf_dir).localCheckpoint()
+    uniform = dataclasses.replace(D.linkage_config(D.CRM), theta_poss=0.9, theta_sure=0.95)
+    for mode, config in (("all", D.CRM), ("filtered", D.CRM), ("filtered", uniform)):
+        want = {tuple(x) for x in q.possible_pairs(rows, config, mode).collect()}
+        assert want and {tuple(x) for x in q.possible_pairs(rows, config, mode, limit=10).collect()} == want
+
+
 def test_jaro_winkler():
     assert round(jaro_winkler_value("martha", "marhta"), 4) == 0.9611 and jaro_winkler_value("", "a") == 0 and jaro_winkler_value("x", "x") == 1
 
