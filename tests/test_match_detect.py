@@ -103,6 +103,15 @@ def test_pairs_beyond_the_limit_of_all_and_filtered(spark, sf_dir):
         assert want and {tuple(x) for x in q.possible_pairs(rows, config, mode, limit=10).collect()} == want
 
 
+def test_schemas_are_described_by_their_rows(spark, sf_dir):
+    df = spark.createDataFrame([(1, "a", None, 2), (1, None, None, 3)], "id int, t string, never string, no int")
+    schema, key = M.described(df, "id")
+    assert schema.names == ["id", "t", "no"] and key is None and M.described(df, "no")[1] == "no"
+    assert M.described(df.limit(0), "no") == (df.select().schema, None)
+    a = q.source(spark, sf_dir, "crm_a")
+    assert M.described(a, "a_id") == (a.schema, "a_id")
+
+
 def test_jaro_winkler():
     assert round(jaro_winkler_value("martha", "marhta"), 4) == 0.9611 and jaro_winkler_value("", "a") == 0 and jaro_winkler_value("x", "x") == 1
 
