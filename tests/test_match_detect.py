@@ -112,6 +112,18 @@ def test_schemas_are_described_by_their_rows(spark, sf_dir):
     assert M.described(a, "a_id") == (a.schema, "a_id")
 
 
+def test_best_pairs_among_copies(spark, monkeypatch):
+    """Copies of a text made pairs with all copies of another; their least ids alone are scored now."""
+    a = spark.createDataFrame([(i, f"item{i % 3} red", i % 3) for i in range(30)], "id long, t string, p int")
+    b = spark.createDataFrame([(100 + i, f"item{i % 3} {'red' if i % 2 else 'blue'}", i % 3) for i in range(30)], "no long, t string, p int")
+    made, real = {}, M.written
+    monkeypatch.setattr(M, "written", lambda df, name: made.setdefault(name, real(df, name)) if name == "partial" else real(df, name))
+    got = [tuple(r) for r in M.seed_candidates(a, b, "id", "no", 40).limit(40).collect()]
+    assert made["partial"].count() <= 18
+    full = sorted((i, 100 + j) for i in range(30) for j in range(30) if i % 3 == j % 3 and j % 2)
+    assert [x[:2] for x in got] == full[:40] and len({x[2] for x in got}) == 1
+
+
 def test_jaro_winkler():
     assert round(jaro_winkler_value("martha", "marhta"), 4) == 0.9611 and jaro_winkler_value("", "a") == 0 and jaro_winkler_value("x", "x") == 1
 
