@@ -165,6 +165,23 @@ def test_bound_is_no_less_than_the_similarity(spark, sf_dir):
     assert both.filter("bound < sim").count() == 0 and both.filter("bound < 0.5").count() > 0
 
 
+def test_signatures_count_characters_in_one_pass(spark):
+    texts = [None, "", "a", "aaaaaa", "Zoë q", "\U0001f600ab", *("".join(random.Random(i).choices("abcdefghijklmnop xyz", k=i)) for i in range(1, 40))]
+    df = spark.createDataFrame([(t,) for t in texts], "t string").withColumn("g", D.signature("t"))
+    for r in df.collect():
+        bits = None if r.t is None else sum((1 << min(4, sum(ord(c) % 16 == k for c in r.t))) - 1 << 4 * k for k in range(16))
+        assert r.g == (bits if bits is None or bits < 1 << 63 else bits - (1 << 64)), r.t
+    assert df._jdf.queryExecution().optimizedPlan().toString().count("lambdafunction") <= 2
+
+
+def test_no_plan_holds_all_blocks(spark, sf_dir, monkeypatch):
+    """What a driver keeps of a plan mustn't grow with the attributes and the blocks."""
+    plans, real = [], D.written
+    monkeypatch.setattr(D, "written", lambda df, name: plans.append(df._jdf.queryExecution().optimizedPlan().toString()) or real(df, name))
+    D.compare(q.crm(spark, sf_dir), D.CRM)
+    assert max(p.count("Join ") for p in plans) <= 6 and max(map(len, plans)) < 30_000
+
+
 def test_bound_with_sets(spark, sf_dir):
     rows = q.crm_with_children(spark, sf_dir).filter("ref % 1000000 < 50")
     config = q.children_config(True)
