@@ -182,6 +182,25 @@ def test_no_plan_holds_all_blocks(spark, sf_dir, monkeypatch):
     assert max(p.count("Join ") for p in plans) <= 6 and max(map(len, plans)) < 30_000
 
 
+def test_neighbours_take_weights_from_a_table(spark, sf_dir):
+    plan = D.compare(q.crm(spark, sf_dir), D.CRM, "sorted_neighborhood", key="name", window=5)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join ") <= 6
+
+
+def test_bounds_are_counted_without_pairs(spark, sf_dir, monkeypatch):
+    rows = q.crm(spark, sf_dir).filter("ref % 1000000 < 90")
+    rows = rows.withColumn("name", F.expr("CASE WHEN ref % 7 = 0 THEN NULL WHEN ref % 11 = 0 THEN '' ELSE name END")).withColumn("balance", F.expr("CASE WHEN ref % 5 = 0 THEN 0.0 WHEN ref % 13 = 0 THEN NULL ELSE balance END"))
+    kinds = {a.name: rows.schema[a.name].dataType for a in D.CRM.attributes}
+    ready = D.written(D.with_signatures(D.weighted(rows, D.CRM), D.CRM), "signed")
+    for some in (ready, ready.filter("name IS NOT NULL"), ready.limit(1)):  # every row has a name: only pairs with similar ones are looked at
+        wide = [c for c in some.columns if c.split("__")[0] in kinds]
+        met = some.select(F.col("tuple_id").alias("id1"), *[F.col(c).alias(f"l_{c}") for c in wide]).join(some.select(F.col("tuple_id").alias("id2"), *[F.col(c).alias(f"r_{c}") for c in wide]), F.col("id1") < F.col("id2"))
+        want = q.E.filter_stats(met.select(D.filter_bound(kinds, D.CRM).alias("bound")), 0.5).first()
+        for size in (1 << 16, 13):
+            monkeypatch.setattr(D, "_CELL_ROWS", size)
+            assert tuple(D.count_bounds(some, D.CRM).first()) == (want.all_pairs, want.compared)
+
+
 def test_bound_with_sets(spark, sf_dir):
     rows = q.crm_with_children(spark, sf_dir).filter("ref % 1000000 < 50")
     config = q.children_config(True)
