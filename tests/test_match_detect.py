@@ -334,6 +334,23 @@ def test_blocks_lose_no_pair_on_random_rows(spark):
         assert want and want == {(x.id1, x.id2): x.sim for x in D.compare(df, config, "blocked").collect() if x.sim >= 0.5}
 
 
+def test_blocks_of_sets_lose_no_pair(spark):
+    """Sets of all sizes of a few frequent elements, some repeated: the same pairs as all comparisons give."""
+    r = random.Random(5)
+    rows = [(f"t{i:03}", r.choice([None, f"name {i}"]), float(i % 3), None, [r.choice("abcdefghijklmnopqrstuvwxyz") + r.choice("01") for _ in range(r.choice([0, 1, 2, 4, 8, 8, 8, 40]))]) for i in range(160)]
+    rows += [(f"u{i:03}", None, rows[i][2], None, rows[i][4][: max(1, len(rows[i][4]) * 2 // 3)]) for i in range(0, 160, 5)]
+    df = spark.createDataFrame(rows, "tuple_id string, s string, n double, c string, k array<string>")
+    config = D.Config((*CONFIG.attributes, D.Attribute("k", 0.99, True)))
+    want = {(x.id1, x.id2): x.sim for x in D.compare(df, config, "all").collect() if x.sim >= 0.5}
+    assert want and want == {(x.id1, x.id2): x.sim for x in D.compare(df, config, "blocked").collect() if x.sim >= 0.5}
+
+
+def test_large_sets_meet_on_several_elements():
+    """One common element of eight can't outweigh the others, one of one or two can."""
+    assert [D._prefix([5.0] * n, lambda k: 5.0 * k)[1] for n in (1, 2, 4, 8)] == [1, 1, 2, 3]
+    assert D._prefix([9.0, 1.0, 1.0, 1.0], lambda k: 1.0 * k)[1] == 1  # a heavy one does
+
+
 def test_child_tables_are_classed_by_closure(spark, monkeypatch):
     from fusekit.operators import match as M
     from fusekit.operators.transform import Correspondence as C
