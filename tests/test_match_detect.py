@@ -1,5 +1,6 @@
 import dataclasses
 import itertools
+import math
 import random
 
 import pytest
@@ -388,3 +389,38 @@ def test_lsh_finds_similar_documents(spark, sf_dir):
     for r in q.lsh_documents(spark, sf_dir).collect():
         label[find(int(r.id1))] = find(int(r.id2))
     assert true and sum(find(a) == find(b) for a, b in true) >= 0.9 * len(true)
+
+
+def test_best_seeds_write_no_pairs_below_the_bound(spark, monkeypatch):
+    """Records of different texts that share a frequent token made a written pair each; only those that reach the k-th score are kept."""
+    rnd = random.Random(3)
+    rows = [(i, f"n{rnd.randrange(9)} m{rnd.randrange(9)} p{i % 20}", rnd.randrange(40)) for i in range(400)]
+    a = spark.createDataFrame(rows, "id long, t string, p int")
+    b = spark.createDataFrame([(i + 1000, t if i % 3 else f"{t} x", p) for i, t, p in rows], "no long, t string, p int")
+    made, real = {}, M.written
+    monkeypatch.setattr(M, "written", lambda df, name: made.setdefault(name, real(df, name)) if name == "partial" else real(df, name))
+    got = M.seed_candidates(a, b, "id", "no", 20).limit(20).collect()
+    assert [r.score for r in got] == [1.0] * 20 and [r.id_b - r.id_a for r in got] == [1000] * 20
+    assert made["partial"].count() <= 400
+
+
+def test_best_seeds_are_those_of_all_pairs(spark):
+    """Against brute force: few and many tokens, repeated ones, and bounds from near 1 down to none."""
+    rnd = random.Random(8)
+    for kinds, size, k in ((6, 4, 30), (40, 6, 30), (4, 2, 2000)):
+        x, y = ([(i, " ".join(f"w{int(kinds * rnd.random() ** 2)}" for _ in range(rnd.randrange(1, size + 1)))) for i in range(70)] for _ in range(2))
+        counts = [{i: {w: t.split().count(w) for w in t.split()} for i, t in rows} for rows in (x, y)]
+        df = {}
+        for tf in [*counts[0].values(), *counts[1].values()]:
+            for w in tf:
+                df[w] = df.get(w, 0) + 1
+        sides = []
+        for side in counts:
+            raw = {i: {w: (1 + math.log(c)) * math.log(1 + 140 / df[w]) for w, c in tf.items()} for i, tf in side.items()}
+            sides.append({i: {w: r / math.sqrt(sum(v * v for v in t.values())) for w, r in t.items()} for i, t in raw.items()})
+        full = [(i, j, sum(v * q[w] for w, v in p.items() if w in q)) for i, p in sides[0].items() for j, q in sides[1].items() if p.keys() & q.keys()]
+        want = sorted((s for _, _, s in full), reverse=True)[:k]
+        score = {(i, j): s for i, j, s in full}
+        a, b = (spark.createDataFrame(rows, "id long, t string") for rows in (x, y))
+        got = M.seed_candidates(a, b, "id", "id", k).limit(k).collect()
+        assert [r.score for r in got] == pytest.approx(want, abs=2e-6) and all(score[r.id_a, r.id_b] == pytest.approx(r.score, abs=2e-6) for r in got)
